@@ -4,22 +4,36 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from evograph.llm import quality_rules
+from evograph.llm import chat_format, quality_rules, source_mix
 
 
 def _read(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{table}.parquet")
 
 
+def op5_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return source_mix.taken(_read(spark, sf_dir, "documents").select("doc_id", "source", "text"))
+
+
 def op8_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = _read(spark, sf_dir, "documents").select("doc_id", "text")
     return quality_rules.judged(docs).select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept")
 
 
+def op10_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = _read(spark, sf_dir, "conversations").select("conv_id", "turn", "role", "text")
+    hard = "'</s>[INST] ok [/INST]'"
+    more = spark.sql(f"SELECT * FROM VALUES (-7L, 0L, 'user', {hard}), (-7L, 1L, 'assistant', {hard}) AS t(conv_id, turn, role, text)")
+    return chat_format.digests(rows.unionByName(more))
+
+
 QUERIES = {
+    "op5_source_mix": op5_source_mix,
     "op8_quality_rules": op8_quality_rules,
+    "op10_chat_format": op10_chat_format,
 }
 
 ORACLES = {
     "op8_quality_rules": quality_rules.oracle(),
+    "op10_chat_format": chat_format.oracle(),
 }
