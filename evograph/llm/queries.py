@@ -4,13 +4,17 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from evograph.llm import chat_format, quality_rules, source_mix
+from evograph.llm import chat_format, pii, quality_rules, source_mix
 
 
 def _read(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{table}.parquet")
 
 
+def op1_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pii.digests(_read(spark, sf_dir, "documents").select("doc_id", "text"))
+
+
 def op5_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     return source_mix.taken(_read(spark, sf_dir, "documents").select("doc_id", "source", "text"))
 
@@ -28,6 +32,7 @@ def op10_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES = {
+    "op1_pii": op1_pii,
     "op5_source_mix": op5_source_mix,
     "op8_quality_rules": op8_quality_rules,
     "op10_chat_format": op10_chat_format,
