@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from evograph.llm import chat_format, pii, quality_rules, source_mix
+from evograph.llm import chat_format, pii, quality_rules, source_mix, token_shards
 
 
 def _read(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
@@ -19,6 +19,13 @@ def op5_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     return source_mix.taken(_read(spark, sf_dir, "documents").select("doc_id", "source", "text"))
 
 
+def op7_token_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from evograph import _tokenizer_assets
+
+    manifest = token_shards.write(_read(spark, sf_dir, "documents").select("doc_id", "text"), _tokenizer_assets.path("byte_bpe_50k.json"), 2)
+    return token_shards.read(manifest).drop("ids")
+
+
 def op8_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = _read(spark, sf_dir, "documents").select("doc_id", "text")
     return quality_rules.judged(docs).select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept")
@@ -34,6 +41,7 @@ def op10_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES = {
     "op1_pii": op1_pii,
     "op5_source_mix": op5_source_mix,
+    "op7_token_shards": op7_token_shards,
     "op8_quality_rules": op8_quality_rules,
     "op10_chat_format": op10_chat_format,
 }
