@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from evograph.llm import chat_format, pii, quality_rules, source_mix, token_shards
+from evograph.llm import chat_format, pii, quality_rules, secret_scan, source_mix, token_shards
 
 
 def _read(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
@@ -15,6 +15,10 @@ def op1_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pii.digests(_read(spark, sf_dir, "documents").select("doc_id", "text"))
 
 
+def op3_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return secret_scan.digests(_read(spark, sf_dir, "documents").select("doc_id", "text"))
+
+
 def op5_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     return source_mix.taken(_read(spark, sf_dir, "documents").select("doc_id", "source", "text"))
 
@@ -40,6 +44,7 @@ def op10_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES = {
     "op1_pii": op1_pii,
+    "op3_secret_scan": op3_secret_scan,
     "op5_source_mix": op5_source_mix,
     "op7_token_shards": op7_token_shards,
     "op8_quality_rules": op8_quality_rules,
