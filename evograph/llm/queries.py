@@ -3,8 +3,9 @@
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from evograph.llm import chat_format, pii, quality_rules, secret_scan, source_mix, token_shards
+from evograph.llm import chat_format, pii, quality_rules, secret_scan, source_mix, token_shards, top_inner_products
 
 
 def _read(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
@@ -19,6 +20,10 @@ def op3_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secret_scan.digests(_read(spark, sf_dir, "documents").select("doc_id", "text"))
 
 
+def op4_top_inner_products(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return top_inner_products.top(_read(spark, sf_dir, "embeddings").select("vec_id", "embedding"), F.col("vec_id") % 20 == 0)
+
+
 def op5_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     return source_mix.taken(_read(spark, sf_dir, "documents").select("doc_id", "source", "text"))
 
@@ -45,6 +50,7 @@ def op10_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES = {
     "op1_pii": op1_pii,
     "op3_secret_scan": op3_secret_scan,
+    "op4_top_inner_products": op4_top_inner_products,
     "op5_source_mix": op5_source_mix,
     "op7_token_shards": op7_token_shards,
     "op8_quality_rules": op8_quality_rules,
@@ -52,6 +58,7 @@ QUERIES = {
 }
 
 ORACLES = {
+    "op4_top_inner_products": top_inner_products.oracle(),
     "op8_quality_rules": quality_rules.oracle(),
     "op10_chat_format": chat_format.oracle(),
 }

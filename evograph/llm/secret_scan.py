@@ -35,7 +35,7 @@ from evograph.llm.common import written
 
 BASE = ("assign", "access", "hex")
 ALPHA = 1e-4
-FDR = 1e-3
+FDR = 0.01
 LEAST = 20
 #: Steps of the grid of p-values for each power of ten, and the smallest power.
 STEPS, POWERS = 20, 60
