@@ -20,6 +20,7 @@ Further columns are ignored. Memory of a task: one block, the keys of its shard
 from __future__ import annotations
 
 import json
+import re
 import struct
 import uuid
 import zlib
@@ -39,8 +40,10 @@ MAGIC = b"EVOSST01"
 FOOTER = struct.Struct("<QQQQQQHBx8s")  # records, ids, index at, index bytes, filter at, filter bytes, hashes, width, magic
 BLOCK = 64 * 1024
 BITS_PER_KEY, HASHES = 10, 7
+#: Texts that are encoded together.
+TEXTS = 256
 #: Entries after which a task's memory of encoded pieces starts anew.
-MEMO = 400_000
+MEMO = 1_000_000
 
 MANIFEST = "shard int, path string, n_docs long, n_ids long"
 
@@ -62,32 +65,41 @@ class Encoder:
         self.width = 2 if self.library.get_vocab_size(with_added_tokens=True) <= 65536 else 4
         self.added = [t["content"] for t in told.get("added_tokens", [])]
         if self.by_piece:
-            import regex
-
-            # Fixed value: the pre-tokenizer's pattern.
-            self.pieces = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+").findall
-            self.odd = regex.compile(r"[^\x00-\x1b\x20-\x84\x86-ɏ]").search
-            self.memo = _Memo(self._whole)
+            # Letters up to U+024F; texts with anything else, or with characters that are numbers or spaces to some engines only, are odd.
+            letters = "A-Za-zªµºÀ-ÖØ-öø-ɏ"
+            # Fixed value: the pre-tokenizer's pattern, with its classes written out.
+            self.pieces = re.compile(rf"'s|'t|'re|'ve|'m|'ll|'d| ?[{letters}]+| ?[0-9]+| ?[^\s{letters}0-9]+|\s+(?!\S)|\s+").findall
+            self.odd = re.compile(r"[^\x00-\x1b\x20-\x84\x86-ɏ]|[²³¹¼-¾]").search
+            self.memo: dict[str, bytes] = {}
+            # A character that is a piece of its own wherever it stands, and an id of its own.
+            self.comma = "\x00"
+            found = self.library.encode(self.comma, add_special_tokens=False).ids
+            self.comma_id = found[0] if len(found) == 1 else None
 
     def _whole(self, text: str) -> bytes:
         return np.asarray(self.library.encode(text, add_special_tokens=False).ids, f"<u{self.width}").tobytes()
 
-    def encode(self, text: str) -> bytes:
-        if not self.by_piece or self.odd(text) or any(a in text for a in self.added):
-            return self._whole(text)
+    def _learn(self, pieces: set[str]) -> None:
+        """Encode pieces that are new. Words go to the library as one text, with a character between them that never joins a word."""
+        words = [p for p in pieces if p.strip(" ").isalpha()] if self.comma_id is not None else []
+        if words:
+            ids = np.asarray(self.library.encode_batch_fast([self.comma.join(words)], add_special_tokens=False)[0].ids, f"<u{self.width}")
+            data, w = ids.tobytes(), self.width
+            ends = np.append(np.flatnonzero(ids == self.comma_id), len(ids)).tolist()
+            starts = [0, *(e + 1 for e in ends[:-1])]
+            self.memo.update((word, data[w * i : w * j]) for word, i, j in zip(words, starts, ends, strict=True))
+        for p in pieces.difference(words):
+            self.memo[p] = self._whole(p)
+
+    def encode_all(self, texts: list[str]) -> list[bytes]:
+        if not self.by_piece:
+            return [self._whole(t) for t in texts]
+        split = [None if self.odd(t) or any(a in t for a in self.added) else self.pieces(t) for t in texts]
         if len(self.memo) > MEMO:
             self.memo.clear()
-        return b"".join(map(self.memo.__getitem__, self.pieces(text)))
-
-
-class _Memo(dict):
-    def __init__(self, encode) -> None:
-        super().__init__()
-        self.encode = encode
-
-    def __missing__(self, piece: str) -> bytes:
-        self[piece] = found = self.encode(piece)
-        return found
+        self._learn(set().union(*(p for p in split if p)).difference(self.memo))
+        known = self.memo.__getitem__
+        return [self._whole(t) if p is None else b"".join(map(known, p)) for t, p in zip(texts, split, strict=True)]
 
 
 @lru_cache(2)
@@ -230,6 +242,14 @@ class Shard:
         return found
 
 
+def _encoded(batches: Iterator[pa.RecordBatch], enc: Encoder) -> Iterator[tuple[int | None, bytes]]:
+    """(doc_id, ids) in the order of the rows, some hundred texts at a time."""
+    for batch in batches:
+        for at in range(0, batch.num_rows, TEXTS):
+            part = batch.slice(at, TEXTS)
+            yield from zip(part.column(0).to_pylist(), enc.encode_all(part.column(1).to_pylist()), strict=True)
+
+
 def write(docs: DataFrame, tokenizer: str, end_id: int, folder: str | None = None, shards: int | None = None) -> DataFrame:
     """Write the shards; the manifest, kept in the shared folder. tokenizer: the path of its file on every machine."""
     folder = folder or new_folder(docs.sparkSession, "token-shards")
@@ -244,19 +264,18 @@ def write(docs: DataFrame, tokenizer: str, end_id: int, folder: str | None = Non
         end = np.asarray([end_id], f"<u{enc.width}").tobytes()
         path = f"{folder}/shard-{TaskContext.get().partitionId():06d}-{uuid.uuid4().hex}.sst"
         pending: list[tuple[bytes, bytes]] = []  # records with the key seen last
-        for batch in batches:
-            for doc_id, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                if writer is None:
-                    fs, place = pafs.FileSystem.from_uri(path)
-                    fs.create_dir(place.rsplit("/", 1)[0], recursive=True)
-                    out = fs.open_output_stream(place)
-                    writer = ShardWriter(out, enc.width)
-                key = key_of(doc_id)
-                if pending and pending[0][0] != key:
-                    for r in sorted(pending):
-                        writer.add(*r)
-                    pending = []
-                pending.append((key, enc.encode(text) + end))
+        for doc_id, ids in _encoded(batches, enc):
+            if writer is None:
+                fs, place = pafs.FileSystem.from_uri(path)
+                fs.create_dir(place.rsplit("/", 1)[0], recursive=True)
+                out = fs.open_output_stream(place)
+                writer = ShardWriter(out, enc.width)
+            key = key_of(doc_id)
+            if pending and pending[0][0] != key:
+                for r in sorted(pending):
+                    writer.add(*r)
+                pending = []
+            pending.append((key, ids + end))
         if writer is not None:
             for r in sorted(pending):
                 writer.add(*r)
