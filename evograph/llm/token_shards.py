@@ -43,7 +43,7 @@ BITS_PER_KEY, HASHES = 10, 7
 #: Texts that are encoded together.
 TEXTS = 256
 #: Entries after which a task's memory of encoded pieces starts anew.
-MEMO = 1_000_000
+MEMO = 1_500_000
 
 MANIFEST = "shard int, path string, n_docs long, n_ids long"
 
@@ -69,7 +69,7 @@ class Encoder:
             letters = "A-Za-zªµºÀ-ÖØ-öø-ɏ"
             # Fixed value: the pre-tokenizer's pattern, with its classes written out.
             self.pieces = re.compile(rf"'s|'t|'re|'ve|'m|'ll|'d| ?[{letters}]+| ?[0-9]+| ?[^\s{letters}0-9]+|\s+(?!\S)|\s+").findall
-            self.odd = re.compile(r"[^\x00-\x1b\x20-\x84\x86-ɏ]|[²³¹¼-¾]").search
+            self.beyond = re.compile(r"[^\x00-ɏ]|[²³¹¼-¾]").search
             self.memo: dict[str, bytes] = {}
             # A character that is a piece of its own wherever it stands, and an id of its own.
             self.comma = "\x00"
@@ -91,10 +91,14 @@ class Encoder:
         for p in pieces.difference(words):
             self.memo[p] = self._whole(p)
 
+    def odd(self, text: str) -> bool:
+        """Whether the text has to be encoded whole."""
+        return any(c in text for c in ("\x1c", "\x1d", "\x1e", "\x1f", "\x85", *self.added)) or not text.isascii() and bool(self.beyond(text))
+
     def encode_all(self, texts: list[str]) -> list[bytes]:
         if not self.by_piece:
             return [self._whole(t) for t in texts]
-        split = [None if self.odd(t) or any(a in t for a in self.added) else self.pieces(t) for t in texts]
+        split = [None if self.odd(t) else self.pieces(t) for t in texts]
         if len(self.memo) > MEMO:
             self.memo.clear()
         self._learn(set().union(*(p for p in split if p)).difference(self.memo))
