@@ -2,8 +2,10 @@
 
 from __future__ import annotations
 
+import os
 import tempfile
 import uuid
+from pathlib import Path
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -23,6 +25,14 @@ def n_words(text: Column) -> Column:
     return F.size(F.array_remove(parts, "")).cast("long")
 
 
+def read_table(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
+    """One of the given tables. Python workers of a local session find this package even if the driver started elsewhere."""
+    here, known = str(Path(__file__).parents[2]), spark.sparkContext.environment.get("PYTHONPATH", "")
+    if here not in known.split(os.pathsep):
+        spark.sparkContext.environment["PYTHONPATH"] = os.pathsep.join(x for x in (known, here) if x)
+    return spark.read.parquet(f"{sf_dir}/{table}.parquet")
+
+
 def shared_folder(spark: SparkSession) -> str:
     """The folder that the driver and all executors see: spark.checkpoint.dir of the session.
 

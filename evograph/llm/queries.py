@@ -5,47 +5,52 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from evograph.llm import chat_format, jaccard_join, pii, quality_rules, secret_scan, source_mix, token_shards, top_inner_products
+from evograph.llm import backoff_scores, best_fit_packing, chat_format, jaccard_join, pii, quality_rules, secret_scan, source_mix, token_shards, top_inner_products
+from evograph.llm.common import read_table
 
 
-def _read(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
-    return spark.read.parquet(f"{sf_dir}/{table}.parquet")
+def op1_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pii.digests(read_table(spark, sf_dir, "documents").select("doc_id", "text"))
 
 
-def op1_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return pii.digests(_read(spark, sf_dir, "documents").select("doc_id", "text"))
+def op2_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return best_fit_packing.packed(read_table(spark, sf_dir, "documents").select("doc_id", "text"))
 
 
 def op3_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return secret_scan.digests(_read(spark, sf_dir, "documents").select("doc_id", "text"))
+    return secret_scan.digests(read_table(spark, sf_dir, "documents").select("doc_id", "text"))
 
 
 def op4_top_inner_products(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return top_inner_products.top(_read(spark, sf_dir, "embeddings").select("vec_id", "embedding"), F.col("vec_id") % 20 == 0)
+    return top_inner_products.top(read_table(spark, sf_dir, "embeddings").select("vec_id", "embedding"), F.col("vec_id") % 20 == 0)
 
 
 def op5_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return source_mix.taken(_read(spark, sf_dir, "documents").select("doc_id", "source", "text"))
+    return source_mix.taken(read_table(spark, sf_dir, "documents").select("doc_id", "source", "text"))
+
+
+def op6_backoff_scores(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return backoff_scores.scores(read_table(spark, sf_dir, "documents").select("doc_id", "text"))
 
 
 def op7_token_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
     from evograph import _tokenizer_assets
 
-    manifest = token_shards.write(_read(spark, sf_dir, "documents").select("doc_id", "text"), _tokenizer_assets.path("byte_bpe_50k.json"), 2)
+    manifest = token_shards.write(read_table(spark, sf_dir, "documents").select("doc_id", "text"), _tokenizer_assets.path("byte_bpe_50k.json"), 2)
     return token_shards.read(manifest).drop("ids")
 
 
 def op8_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = _read(spark, sf_dir, "documents").select("doc_id", "text")
+    docs = read_table(spark, sf_dir, "documents").select("doc_id", "text")
     return quality_rules.judged(docs).select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept")
 
 
 def op9_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return jaccard_join.classes(_read(spark, sf_dir, "documents").select("doc_id", "text"))
+    return jaccard_join.classes(read_table(spark, sf_dir, "documents").select("doc_id", "text"))
 
 
 def op10_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
-    rows = _read(spark, sf_dir, "conversations").select("conv_id", "turn", "role", "text")
+    rows = read_table(spark, sf_dir, "conversations").select("conv_id", "turn", "role", "text")
     hard = "'</s>[INST] ok [/INST]'"
     more = spark.sql(f"SELECT * FROM VALUES (-7L, 0L, 'user', {hard}), (-7L, 1L, 'assistant', {hard}) AS t(conv_id, turn, role, text)")
     return chat_format.digests(rows.unionByName(more))
@@ -53,9 +58,11 @@ def op10_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES = {
     "op1_pii": op1_pii,
+    "op2_best_fit_packing": op2_best_fit_packing,
     "op3_secret_scan": op3_secret_scan,
     "op4_top_inner_products": op4_top_inner_products,
     "op5_source_mix": op5_source_mix,
+    "op6_backoff_scores": op6_backoff_scores,
     "op7_token_shards": op7_token_shards,
     "op8_quality_rules": op8_quality_rules,
     "op9_jaccard_join": op9_jaccard_join,
