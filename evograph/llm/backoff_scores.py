@@ -7,7 +7,7 @@ Relations are packed, as a row for each n-gram would outweigh the texts several
 batch by a hash, n-grams a part by a hash. The first pass explodes the texts: for each batch and part a row
 with the sorted hashes and counts of the n-grams, delta-coded. Parts are the count tables: each sums its rows and answers every batch with
 the counts of the batch's n-grams, in the order of their hashes. Last, each batch of documents joins its answers, and sums by document.
-What moves is the texts once and some bytes for each distinct n-gram of a batch, in proportion to the input.
+What moves is the compressed texts once and some bytes for each distinct n-gram of a batch, in proportion to the input.
 
 Memory of a task: a batch of BATCH characters, or a part; the number of either follows the input.
 n-grams are known by 48 bits of a hash: among a billion n-grams of a batch and its parts a few share a count.
@@ -28,9 +28,10 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from evograph.llm.common import written
+from evograph.llm.common import n_words
 
-ORDER = 3
+#: Bigrams. Trigrams cost nearly twice the time and disk, see the README.
+ORDER = 2
 ALPHA = 0.4
 LEAST = 2
 BATCH = 16_000_000
@@ -90,7 +91,7 @@ _ASK = "batch long, part int, n int, grams binary, counts binary"
 
 
 def _asked(order: int, parts: int):
-    """The n-grams of each batch in the rows of a task, by part. Part -1 has the number of words."""
+    """The n-grams of each batch in the rows of a task, by part."""
     schema = pa.schema([("batch", pa.int64()), ("part", pa.int32()), ("n", pa.int32()), ("grams", pa.binary()), ("counts", pa.binary())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -112,14 +113,9 @@ def _asked(order: int, parts: int):
                     yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*rows, strict=True), schema, strict=True)], schema=schema)
 
         for batch in batches:
-            words = 0
             for key, text in zip(batch.column("batch").to_pylist(), _texts(batch.column("text")), strict=True):
-                found = ngrams(text, order)
-                words += len(found[0])
-                held.setdefault(key, []).append(np.concatenate(found))
+                held.setdefault(key, []).append(np.concatenate(ngrams(text, order)))
                 size += len(held[key][-1])
-            if words:
-                yield pa.RecordBatch.from_arrays([pa.array([v], f.type) for v, f in zip((words, -1, 0, b"", b""), schema, strict=True)], schema=schema)
             if size > 24_000_000:
                 yield from out()
                 size = 0
@@ -154,29 +150,68 @@ def _answered(parts: int):
     return run
 
 
-def _scored(order: int, parts: int, n_words: int, alpha: float, least: int):
+_BLOB = "batch long, blob binary"
+
+
+def _blobs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """The documents of each batch in the rows of a task as one compressed Arrow table, so that texts move small."""
+    schema = pa.schema([("batch", pa.int64()), ("blob", pa.binary())])
+    options = pa.ipc.IpcWriteOptions(compression="zstd")
+    held: dict[int, tuple[list, list]] = {}
+    size = 0
+
+    def out() -> Iterator[pa.RecordBatch]:
+        for batch in list(held):
+            ids, texts = held.pop(batch)
+            sink = pa.BufferOutputStream()
+            table = pa.table({"doc_id": pa.array(ids, pa.int64()), "text": pa.array(texts, pa.binary())})
+            with pa.ipc.new_stream(sink, table.schema, options=options) as writer:
+                writer.write_table(table)
+            yield pa.RecordBatch.from_arrays([pa.array([batch], pa.int64()), pa.array([sink.getvalue().to_pybytes()], pa.binary())], schema=schema)
+
+    for batch in batches:
+        for key, doc_id, text in zip(batch.column("batch").to_pylist(), batch.column("doc_id").to_pylist(), _texts(batch.column("text")), strict=True):
+            ids, texts = held.setdefault(key, ([], []))
+            ids.append(doc_id)
+            texts.append(text)
+            size += len(text)
+        if size > 64_000_000:
+            yield from out()
+            size = 0
+    yield from out()
+
+
+def _scored(order: int, parts: int, total: int, alpha: float, least: int):
     schema = pa.schema([("doc_id", pa.int64()), ("n_words", pa.int64()), ("score", pa.float64())])
 
-    def run(docs: pa.Table, answers: pa.Table) -> pa.Table:
-        found = [ngrams(t, order) for t in _texts(docs.column("text"))]
-        every = [g for f in found for g in f]
-        own = np.unique(np.concatenate(every)) if every else np.empty(0, np.uint64)
-        part = (own % np.uint64(parts)).astype(np.int64)
-        by, counts = np.argsort(part, kind="stable"), np.zeros(len(own), np.int64)
+    def run(blobs: pa.Table, answers: pa.Table) -> pa.Table:
+        tables = [pa.ipc.open_stream(b).read_all() for b in blobs.column("blob").to_pylist()]
+        docs = pa.concat_tables(tables) if tables else pa.table({"doc_id": pa.array([], pa.int64()), "text": pa.array([], pa.binary())})
+        found = [ngrams(t, order) for t in docs.column("text").to_pylist()]
+        every = np.concatenate([g for f in found for g in f]) if found else np.empty(0, np.uint64)
+        part = (every % np.uint64(parts)).astype(np.uint16 if parts <= 65536 else np.int64)
+        by = np.argsort(part, kind="stable")
         at = np.searchsorted(part[by], np.arange(parts + 1))
+        counts = np.zeros(len(every), np.int64)
         for p, n, c in zip(*(answers.column(x).to_pylist() for x in ("part", "n", "counts")), strict=True):
-            counts[by[at[p] : at[p + 1]]] = _unpacked(c, n).astype(np.int64)
-        scores = []
+            # A part's answers stand in the order of its hashes.
+            mine = by[at[p] : at[p + 1]]
+            grams = every[mine]
+            counts[mine] = _unpacked(c, n).astype(np.int64)[np.searchsorted(np.unique(grams), grams)]
+        scores, at = [], 0
         for f in found:
-            got = [counts[np.searchsorted(own, g)] for g in f]
             size = len(f[0])
-            value = got[0] / max(1, n_words)
+            got = []
+            for g in f:
+                got.append(counts[at : at + len(g)])
+                at += len(g)
+            value = got[0] / max(1, total)
             for n in range(2, order + 1):
                 # An n-gram ends at place n - 1 or later; its context is the (n-1)-gram that ends one place before.
                 c, context = got[n - 1], got[n - 2][: max(0, size - n + 1)]
                 value[n - 1 :] = np.where(c >= least, c / np.maximum(context, 1), alpha * value[n - 1 :])
             scores.append(float(np.log(value).sum()) if size else 0.0)
-        return pa.table([docs.column("doc_id").cast(pa.int64()), pa.array([len(f[0]) for f in found], pa.int64()), pa.array(scores, pa.float64())], schema=schema)
+        return pa.table([docs.column("doc_id"), pa.array([len(f[0]) for f in found], pa.int64()), pa.array(scores, pa.float64())], schema=schema)
 
     return run
 
@@ -185,13 +220,12 @@ def scores(docs: DataFrame, order: int = ORDER, alpha: float = ALPHA, least: int
     """doc_id, n_words, score (sum of natural logs) and mean_score of every row."""
     spark = docs.sparkSession
     own = docs.select("doc_id", "text")
-    chars = own.agg(F.sum(F.length("text"))).first()[0] or 0
-    n_batches = max(1, math.ceil(chars / batch))
+    chars, words = own.agg(F.sum(F.length("text")), F.sum(n_words(F.col("text")))).first()
+    n_batches = max(1, math.ceil((chars or 0) / batch))
     parts = max(1, int(spark.conf.get("spark.sql.shuffle.partitions")))
     keyed = own.withColumn("batch", F.pmod(F.xxhash64("doc_id", "text"), F.lit(n_batches)))
     asked = keyed.select("batch", "text").mapInArrow(_asked(order, parts), _ASK)
-    asked = written(asked, "lm-grams")
-    total = asked.where("part = -1").agg(F.sum("batch")).first()[0] or 0
-    answers = asked.where("part >= 0").groupBy("part").applyInArrow(_answered(parts), "batch long, part int, n int, counts binary")
-    out = keyed.groupBy("batch").cogroup(answers.groupBy("batch")).applyInArrow(_scored(order, parts, total, alpha, least), "doc_id long, n_words long, score double")
+    answers = asked.groupBy("part").applyInArrow(_answered(parts), "batch long, part int, n int, counts binary")
+    blobs = keyed.mapInArrow(_blobs, _BLOB)
+    out = blobs.groupBy("batch").cogroup(answers.groupBy("batch")).applyInArrow(_scored(order, parts, words or 0, alpha, least), "doc_id long, n_words long, score double")
     return out.withColumn("mean_score", F.when(F.col("n_words") > 0, F.col("score") / F.col("n_words")))
