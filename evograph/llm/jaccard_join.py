@@ -319,7 +319,7 @@ _NODE = "struct<hi:bigint,lo:bigint>"
 _PAIR = f"a {_NODE}, b {_NODE}"
 
 
-def _checked_broadcast(table: DataFrame, most: int) -> DataFrame:
+def checked_broadcast(table: DataFrame, most: int = BROADCAST_KEYS) -> DataFrame:
     return F.broadcast(table) if table.limit(most + 1).count() <= most else table
 
 
@@ -346,7 +346,7 @@ def joined(docs: DataFrame, k: int = 3, percent: int = 90) -> tuple[DataFrame, D
     postings = nodes.select("id", F.explode("prefix").alias("at"))
     lists = written(postings.groupBy("at").agg(F.count("*").alias("c"), F.min("id").alias("first"), F.max("id").alias("last")).where("c > 1"), "join-lists")
     longer = lists.where("c > 2").select("at", "c", F.col("first").alias("hub"))
-    entries = written(postings.join(_checked_broadcast(longer, BROADCAST_KEYS), "at"), "join-entries")
+    entries = written(postings.join(checked_broadcast(longer), "at"), "join-entries")
     listed = entries.where(F.col("c") <= LIGHT).groupBy("at").agg(F.sort_array(F.collect_list("id")).alias("ids"))
     upto = F.transform(F.col("ids"), lambda x, i: F.transform(F.slice("ids", F.lit(1), i), lambda y: F.struct(y.alias("a"), x.alias("b"))))
     light = lists.where("c = 2").select(F.col("first").alias("a"), F.col("last").alias("b")).unionByName(listed.select(F.explode(F.flatten(upto)).alias("p")).select("p.*")).distinct()
@@ -366,7 +366,7 @@ def joined(docs: DataFrame, k: int = 3, percent: int = 90) -> tuple[DataFrame, D
     # Whole sets of what is left.
     asked = pairs.select(F.explode(F.array("a", "b")).alias("id")).unionByName(dealt.select("id")).distinct()
     keys = written(nodes.join(asked, "id").select("key").distinct(), "join-keys")
-    sets = keyed.join(_checked_broadcast(keys, BROADCAST_KEYS), "key", "left_semi").mapInArrow(_sets(k), "hi long, lo long, set binary")
+    sets = keyed.join(checked_broadcast(keys), "key", "left_semi").mapInArrow(_sets(k), "hi long, lo long, set binary")
     sets = written(sets.dropDuplicates(["hi", "lo"]).select(F.struct("hi", "lo").alias("id"), "set"), "join-sets")
     whole = lambda x: sets.select(F.col("id").alias(x), F.col("set").alias(f"s{x}"))
     from_pairs = pairs.join(whole("a"), "a").join(whole("b"), "b").mapInArrow(_checked(percent), _PAIR)

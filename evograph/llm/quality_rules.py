@@ -119,7 +119,9 @@ def judged(docs: DataFrame, rules: tuple[Rule, ...] = RULES, text: str = "text")
 def kept_documents(docs: DataFrame, rules: tuple[Rule, ...] = RULES) -> DataFrame:
     """The rows that pass, with the input's own columns."""
     marked = docs.select(F.struct(*docs.columns).alias("row"), F.col("text"))
-    return judged(marked, rules).where("kept").select("row.*")
+    # The id keeps the filter above the measures: pushed below them, it would repeat each of them where it is used.
+    verdict = F.col("kept") & (F.monotonically_increasing_id() >= 0)
+    return judged(marked, rules).select("row", verdict.alias("_stays")).where("_stays").select("row.*")
 
 
 def oracle() -> str:
