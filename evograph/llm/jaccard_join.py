@@ -38,11 +38,13 @@ CELLS = 1 << 24
 CHUNKS = 64
 CLASSES = 32
 LIGHT = 32
-BUCKET_NODES, BUCKET_SHINGLES = 256, 400_000
+BUCKET_NODES, BUCKET_SHINGLES = 256, 100_000
 #: Keys of 8 bytes, broadcast up to this many; beyond, a shuffled join.
 BROADCAST_KEYS = 2_000_000
 LARGEST_SMALL = 40
-MEMO = 500_000
+MEMO = 200_000
+#: Rows that a Python worker holds as objects at a time.
+ROWS = 512
 
 _K = np.array([0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xBF58476D1CE4E5B9, 0x94D049BB133111EB], np.uint64)
 
@@ -110,6 +112,14 @@ def boundary(sizes: dict[int, int], percent: int) -> int:
     return min(range(LARGEST_SMALL + 1), key=lambda x: (cost(x), x))
 
 
+def _slices(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Arrow batches in small slices; at the end the worker, which waits for other tasks, gives its free memory back."""
+    for batch in batches:
+        for at in range(0, batch.num_rows, ROWS):
+            yield batch.slice(at, ROWS)
+    pa.default_memory_pool().release_unused()
+
+
 def _texts(batch: pa.RecordBatch, name: str) -> list[bytes]:
     return [t or b"" for t in batch.column(name).cast(pa.binary()).to_pylist()]
 
@@ -120,7 +130,7 @@ def _members(k: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         cells, seen = np.zeros(CELLS, np.uint16), False
         schema = pa.schema([("doc_id", pa.int64()), ("hi", pa.int64()), ("lo", pa.int64()), ("n", pa.int64()), ("chunk", pa.int32()), ("packed", pa.binary())])
-        for batch in batches:
+        for batch in _slices(batches):
             his, los, ns, held = [], [], [], []
             for text in _texts(batch, "text"):
                 z = shingles(text, k)
@@ -162,7 +172,7 @@ def rarity(members: DataFrame) -> np.ndarray:
             level = np.where(held < 64, held, np.minimum(255, 64 + (np.log2(np.maximum(held, 64) / 64) * 12)))
             return pa.RecordBatch.from_arrays([pa.array([at], pa.int32()), pa.array([zlib.compress(level.astype(np.uint8).tobytes(), 1)], pa.binary())], names=["chunk", "packed"])
 
-        for batch in batches:
+        for batch in _slices(batches):
             for chunk, data in zip(batch.column("chunk").to_pylist(), batch.column("packed").to_pylist(), strict=True):
                 if chunk != at:
                     if at is not None:
@@ -185,7 +195,7 @@ def _entries(k: int, percent: int, small: int, packed: bytes):
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         level, seen = np.frombuffer(zlib.decompress(packed), np.uint8), set()
-        for batch in batches:
+        for batch in _slices(batches):
             rows = []
             for text, key in zip(_texts(batch, "text"), batch.column("key").to_pylist(), strict=True):
                 if key in seen:
@@ -219,7 +229,7 @@ def _sets(k: int):
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         seen = set()
-        for batch in batches:
+        for batch in _slices(batches):
             rows = []
             for text, key in zip(_texts(batch, "text"), batch.column("key").to_pylist(), strict=True):
                 if key not in seen:
@@ -236,7 +246,7 @@ def _possible(percent: int):
     """Keeps pairs whose sizes and class counts allow a link."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in _slices(batches):
             if not batch.num_rows:
                 continue
             a, b = (np.frombuffer(b"".join(batch.column(c).to_pylist()), "<u2").reshape(-1, CLASSES).astype(np.int64) for c in ("ca", "cb"))
@@ -251,7 +261,7 @@ def _checked(percent: int):
     """Links among pairs with their sets."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in _slices(batches):
             good = []
             for x, y in zip(batch.column("sa").to_pylist(), batch.column("sb").to_pylist(), strict=True):
                 x, y = np.frombuffer(x, np.uint64), np.frombuffer(y, np.uint64)
@@ -290,7 +300,7 @@ def _bucket_links(percent: int):
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         node = pa.struct([("hi", pa.int64()), ("lo", pa.int64())])
-        for batch in batches:
+        for batch in _slices(batches):
             for r in range(batch.num_rows):
                 (ids1, left), (ids2, right) = (([x["id"] for x in c], [np.frombuffer(x["set"], np.uint64) for x in c]) for c in (batch.column("b1")[r].as_py(), batch.column("b2")[r].as_py()))
                 i = overlaps(left, right)
