@@ -18,10 +18,10 @@ def pairs(weights: DataFrame) -> DataFrame:
 
 
 def score(weights: DataFrame, max_sim: float = 0.1) -> DataFrame:
-    """period, n_pairs, n_similar, share of pairs with more than max_sim similarity."""
+    """period, n_pairs, n_similar, share (null for a single topic) of pairs with more than max_sim similarity."""
     close = align.cosine(weights, "same").where(F.col("sim") > max_sim).groupBy(period_of(F.col("t1")).alias("period")).agg(F.count("*").alias("n_similar"))
     df = pairs(weights).join(close, "period", "left").fillna(0, ["n_similar"])
-    return df.select("period", "n_pairs", "n_similar", F.round(F.col("n_similar") / F.col("n_pairs"), 6).alias("share"))
+    return df.select("period", "n_pairs", "n_similar", F.when(F.col("n_pairs") > 0, F.round(F.col("n_similar") / F.col("n_pairs"), 6)).alias("share"))
 
 
 def distribution(weights: DataFrame, steps: int = 10) -> DataFrame:
@@ -37,7 +37,7 @@ def sweep(model: Callable[[int], DataFrame], numbers: list[int], max_sim: float
     """k, share over all periods for each number of topics."""
     out = None
     for k in numbers:
-        one = score(model(k), max_sim).agg(F.round(F.sum("n_similar") / F.sum("n_pairs"), 6).alias("share")).select(F.lit(k).alias("k"), "share")
+        one = score(model(k), max_sim).agg(F.round(F.try_divide(F.sum("n_similar"), F.sum("n_pairs")), 6).alias("share")).select(F.lit(k).alias("k"), "share")
         out = one if out is None else out.unionByName(one)
     return out
 
