@@ -229,3 +229,16 @@ def scores(docs: DataFrame, order: int = ORDER, alpha: float = ALPHA, least: int
     blobs = keyed.mapInArrow(_blobs, _BLOB)
     out = blobs.groupBy("batch").cogroup(answers.groupBy("batch")).applyInArrow(_scored(order, parts, words or 0, alpha, least), "doc_id long, n_words long, score double")
     return out.withColumn("mean_score", F.when(F.col("n_words") > 0, F.col("score") / F.col("n_words")))
+
+
+def oracle() -> str:
+    """Bigram scores in DuckDB's SQL, to four digits."""
+    return rf"""
+WITH t AS (SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') AS w FROM documents),
+p AS MATERIALIZED (SELECT doc_id, i, w[i] AS one, CASE WHEN i > 1 THEN w[i - 1] END AS before FROM t, unnest(range(1, len(w) + 1)) AS r(i)),
+u AS MATERIALIZED (SELECT one, count(*) AS c FROM p GROUP BY 1),
+b AS MATERIALIZED (SELECT before, one, count(*) AS c FROM p WHERE before IS NOT NULL GROUP BY ALL),
+s AS (SELECT p.doc_id, CASE WHEN b.c >= {LEAST} THEN ln(b.c / x.c) WHEN p.before IS NOT NULL THEN ln({ALPHA} * (u.c / (SELECT count(*) FROM p))) ELSE ln(u.c / (SELECT count(*) FROM p)) END AS v
+    FROM p JOIN u ON u.one = p.one LEFT JOIN b ON b.before = p.before AND b.one = p.one LEFT JOIN u x ON x.one = p.before),
+a AS (SELECT doc_id, sum(v) AS score, count(*) AS n FROM s GROUP BY 1)
+SELECT t.doc_id, coalesce(n, 0)::BIGINT AS n_words, round(coalesce(score, 0), 4) AS score, round(score / n, 4) AS mean_score FROM t LEFT JOIN a ON a.doc_id = t.doc_id"""

@@ -30,7 +30,8 @@ def op5_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op6_backoff_scores(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return backoff_scores.scores(read_table(spark, sf_dir, "documents").select("doc_id", "text"))
+    found = backoff_scores.scores(read_table(spark, sf_dir, "documents").select("doc_id", "text"))
+    return found.withColumns({c: F.round(c, 4) for c in ("score", "mean_score")})
 
 
 def op7_token_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -71,6 +72,8 @@ QUERIES = {
 
 ORACLES = {
     "op4_top_inner_products": top_inner_products.oracle(),
+    "op6_backoff_scores": backoff_scores.oracle(),
     "op8_quality_rules": quality_rules.oracle(),
+    "op9_jaccard_join": jaccard_join.oracle(),
     "op10_chat_format": chat_format.oracle(),
 }
