@@ -3,8 +3,8 @@
 The score of a word is the relative frequency of its n-gram, or, where the corpus holds that n-gram less than `least` times, ALPHA
 times the score with one word of context less; a single word has its share of all words. A document has the sum of the logs.
 
-Relations are packed, as a row for each n-gram would outweigh the texts several times over. Documents have a
-batch by a hash, n-grams a part by a hash. The first pass explodes the texts: for each batch and part a row
+Relations are packed, as a row for each n-gram would outweigh the texts several times over. Documents that lie
+together are a batch, kept compressed in the shared folder; n-grams have a part by a hash. The first pass explodes the batches: for each batch and part a row
 with the sorted hashes and counts of the n-grams, delta-coded. Parts are the count tables: each sums its rows and answers every batch with
 the counts of the batch's n-grams, in the order of their hashes. Last, each batch of documents joins its answers, and sums by document.
 What moves is the compressed texts once and some bytes for each distinct n-gram of a batch, in proportion to the input.
@@ -18,7 +18,6 @@ gives an empty table; further columns are ignored. Words are runs of non-space c
 
 from __future__ import annotations
 
-import math
 import zlib
 from collections.abc import Iterator
 
@@ -28,7 +27,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from evograph.llm.common import n_words
+from evograph.llm.common import n_words, written
 
 #: Bigrams. Trigrams cost nearly twice the time and disk, see the README.
 ORDER = 2
@@ -90,17 +89,21 @@ def _texts(column) -> list[bytes]:
 _ASK = "batch long, part int, n int, grams binary, counts binary"
 
 
+def _opened(blob: bytes) -> pa.Table:
+    return pa.ipc.open_stream(blob).read_all()
+
+
 def _asked(order: int, parts: int):
-    """The n-grams of each batch in the rows of a task, by part."""
+    """The n-grams of each batch, by part."""
     schema = pa.schema([("batch", pa.int64()), ("part", pa.int32()), ("n", pa.int32()), ("grams", pa.binary()), ("counts", pa.binary())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: dict[int, list[np.ndarray]] = {}
-        size = 0
-
-        def out() -> Iterator[pa.RecordBatch]:
-            for batch in list(held):
-                grams, counts = np.unique(np.concatenate(held.pop(batch)), return_counts=True)
+        for some in batches:
+            for r in range(some.num_rows):
+                batch = some.column("batch")[r].as_py()
+                found = [np.concatenate(ngrams(t, order)) for t in _opened(some.column("blob")[r].as_py()).column("text").to_pylist()]
+                grams, counts = np.unique(np.concatenate(found), return_counts=True)
+                del found
                 part = (grams % np.uint64(parts)).astype(np.int64)
                 by = np.argsort(part, kind="stable")
                 ends = np.searchsorted(part[by], np.arange(parts + 1))
@@ -111,15 +114,7 @@ def _asked(order: int, parts: int):
                         rows.append((batch, p, len(mine), _packed(np.diff(grams[mine] // np.uint64(parts), prepend=np.uint64(0))), _packed(counts[mine].astype(np.uint64))))
                 if rows:
                     yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*rows, strict=True), schema, strict=True)], schema=schema)
-
-        for batch in batches:
-            for key, text in zip(batch.column("batch").to_pylist(), _texts(batch.column("text")), strict=True):
-                held.setdefault(key, []).append(np.concatenate(ngrams(text, order)))
-                size += len(held[key][-1])
-            if size > 24_000_000:
-                yield from out()
-                size = 0
-        yield from out()
+        pa.default_memory_pool().release_unused()
 
     return run
 
@@ -153,42 +148,48 @@ def _answered(parts: int):
 _BLOB = "batch long, blob binary"
 
 
-def _blobs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """The documents of each batch in the rows of a task as one compressed Arrow table, so that texts move small."""
+def _blobs(size: int):
+    """Documents that lie together, about `size` characters of them, as one compressed Arrow table."""
     schema = pa.schema([("batch", pa.int64()), ("blob", pa.binary())])
-    options = pa.ipc.IpcWriteOptions(compression="zstd")
-    held: dict[int, tuple[list, list]] = {}
-    size = 0
 
-    def out() -> Iterator[pa.RecordBatch]:
-        for batch in list(held):
-            ids, texts = held.pop(batch)
-            sink = pa.BufferOutputStream()
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        from pyspark import TaskContext
+
+        options = pa.ipc.IpcWriteOptions(compression="zstd")
+        ids, texts, held, k = [], [], 0, 0
+
+        def out() -> pa.RecordBatch:
             table = pa.table({"doc_id": pa.array(ids, pa.int64()), "text": pa.array(texts, pa.binary())})
+            sink = pa.BufferOutputStream()
             with pa.ipc.new_stream(sink, table.schema, options=options) as writer:
                 writer.write_table(table)
-            yield pa.RecordBatch.from_arrays([pa.array([batch], pa.int64()), pa.array([sink.getvalue().to_pybytes()], pa.binary())], schema=schema)
+            name = (TaskContext.get().partitionId() << 32) + k
+            return pa.RecordBatch.from_arrays([pa.array([name], pa.int64()), pa.array([sink.getvalue().to_pybytes()], pa.binary())], schema=schema)
 
-    for batch in batches:
-        for key, doc_id, text in zip(batch.column("batch").to_pylist(), batch.column("doc_id").to_pylist(), _texts(batch.column("text")), strict=True):
-            ids, texts = held.setdefault(key, ([], []))
-            ids.append(doc_id)
-            texts.append(text)
-            size += len(text)
-        if size > 64_000_000:
-            yield from out()
-            size = 0
-    yield from out()
+        for batch in batches:
+            for at in range(0, batch.num_rows, 256):
+                part = batch.slice(at, 256)
+                for doc_id, text in zip(part.column("doc_id").to_pylist(), _texts(part.column("text")), strict=True):
+                    ids.append(doc_id)
+                    texts.append(text)
+                    held += len(text)
+                    if held >= size:
+                        yield out()
+                        ids, texts, held, k = [], [], 0, k + 1
+        if ids:
+            yield out()
+
+    return run
 
 
 def _scored(order: int, parts: int, total: int, alpha: float, least: int):
     schema = pa.schema([("doc_id", pa.int64()), ("n_words", pa.int64()), ("score", pa.float64())])
 
     def run(blobs: pa.Table, answers: pa.Table) -> pa.Table:
-        tables = [pa.ipc.open_stream(b).read_all() for b in blobs.column("blob").to_pylist()]
-        docs = pa.concat_tables(tables) if tables else pa.table({"doc_id": pa.array([], pa.int64()), "text": pa.array([], pa.binary())})
+        # A batch has one blob.
+        docs = _opened(blobs.column("blob")[0].as_py())
         found = [ngrams(t, order) for t in docs.column("text").to_pylist()]
-        every = np.concatenate([g for f in found for g in f]) if found else np.empty(0, np.uint64)
+        every = np.concatenate([g for f in found for g in f])
         part = (every % np.uint64(parts)).astype(np.uint16 if parts <= 65536 else np.int64)
         by = np.argsort(part, kind="stable")
         at = np.searchsorted(part[by], np.arange(parts + 1))
@@ -220,13 +221,10 @@ def scores(docs: DataFrame, order: int = ORDER, alpha: float = ALPHA, least: int
     """doc_id, n_words, score (sum of natural logs) and mean_score of every row."""
     spark = docs.sparkSession
     own = docs.select("doc_id", "text")
-    chars, words = own.agg(F.sum(F.length("text")), F.sum(n_words(F.col("text")))).first()
-    n_batches = max(1, math.ceil((chars or 0) / batch))
+    words = own.agg(F.sum(n_words(F.col("text")))).first()[0]
     parts = max(1, int(spark.conf.get("spark.sql.shuffle.partitions")))
-    keyed = own.withColumn("batch", F.pmod(F.xxhash64("doc_id", "text"), F.lit(n_batches)))
-    asked = keyed.select("batch", "text").mapInArrow(_asked(order, parts), _ASK)
-    answers = asked.groupBy("part").applyInArrow(_answered(parts), "batch long, part int, n int, counts binary")
-    blobs = keyed.mapInArrow(_blobs, _BLOB)
+    blobs = written(own.mapInArrow(_blobs(batch), _BLOB), "lm-batches")
+    answers = blobs.mapInArrow(_asked(order, parts), _ASK).groupBy("part").applyInArrow(_answered(parts), "batch long, part int, n int, counts binary")
     out = blobs.groupBy("batch").cogroup(answers.groupBy("batch")).applyInArrow(_scored(order, parts, words or 0, alpha, least), "doc_id long, n_words long, score double")
     return out.withColumn("mean_score", F.when(F.col("n_words") > 0, F.col("score") / F.col("n_words")))
 
