@@ -32,5 +32,5 @@ def as_of(times: DataFrame, bounds: DataFrame) -> DataFrame:
     """The last period that starts at or before each time. times: time; bounds: period, start (a few rows, whatever the corpus)."""
     array = F.array_sort(F.collect_list(F.struct("start", "period")))
     spans = bounds.agg(array.alias("spans"))
-    last = F.element_at(F.filter("spans", lambda s: s["start"] <= F.col("time")), -1)
+    last = F.try_element_at(F.filter("spans", lambda s: s["start"] <= F.col("time")), F.lit(-1))
     return times.join(F.broadcast(spans)).select("time", last["period"].alias("period"))

@@ -19,13 +19,13 @@ def hopping_periods(events: DataFrame) -> DataFrame:
 
 def period_counts(events: DataFrame, lateness: str = "1 day") -> DataFrame:
     """Events by window of a stream; a window closes when the watermark passes its end, and later events for it are dropped."""
-    return events.withWatermark("ts", lateness).groupBy(F.window("ts", LENGTH, STEP, OFFSET)).agg(F.count("*").alias("n"))
+    return events.withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", lateness).groupBy(F.window("ts", LENGTH, STEP, OFFSET)).agg(F.count("*").alias("n"))
 
 
 def term_counts(events: DataFrame, lateness: str = "1 day") -> DataFrame:
     """Counts by window, topic seed and term: what closes as a period's seeded topics."""
     term = F.concat_ws("_", "event_type", F.get_json_object("props", "$.k"))
-    marked = events.withWatermark("ts", lateness).withColumn("seed", F.col("user_id") % 10).withColumn("term", term)
+    marked = events.withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", lateness).withColumn("seed", F.col("user_id") % 10).withColumn("term", term)
     return marked.groupBy(F.window("ts", LENGTH, STEP, OFFSET), "seed", "term").agg(F.count("*").alias("tf"))
 
 
