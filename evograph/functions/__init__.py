@@ -1 +1 @@
-"""Package."""
+"""Columns and small transformations: text and periods."""

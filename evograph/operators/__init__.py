@@ -1 +1 @@
-"""Package."""
+"""Methods over topics and their graph: each takes and returns DataFrames."""

@@ -1 +1 @@
-"""Package."""
+"""Where tables come from and go to."""

@@ -1 +1 @@
-"""Package."""
+"""Structured Streaming."""
