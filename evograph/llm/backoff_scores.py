@@ -34,6 +34,8 @@ ORDER = 2
 ALPHA = 0.4
 LEAST = 2
 BATCH = 16_000_000
+#: n-grams of a part, at most, counted with their repetitions.
+PART = 8_000_000
 BITS = 48
 MEMO = 500_000
 
@@ -222,7 +224,7 @@ def scores(docs: DataFrame, order: int = ORDER, alpha: float = ALPHA, least: int
     spark = docs.sparkSession
     own = docs.select("doc_id", "text")
     words = own.agg(F.sum(n_words(F.col("text")))).first()[0]
-    parts = max(1, int(spark.conf.get("spark.sql.shuffle.partitions")))
+    parts = max(1, int(spark.conf.get("spark.sql.shuffle.partitions")), (words or 0) * order // PART)
     blobs = written(own.mapInArrow(_blobs(batch), _BLOB), "lm-batches")
     answers = blobs.mapInArrow(_asked(order, parts), _ASK).groupBy("part").applyInArrow(_answered(parts), "batch long, part int, n int, counts binary")
     out = blobs.groupBy("batch").cogroup(answers.groupBy("batch")).applyInArrow(_scored(order, parts, words or 0, alpha, least), "doc_id long, n_words long, score double")
