@@ -407,7 +407,8 @@ def classes(docs: DataFrame, k: int = 3, percent: int = 90) -> DataFrame:
     named = components(links).select(F.col("id.hi").alias("hi"), F.col("id.lo").alias("lo"), "root")
     per_node = members.where("n > 0").groupBy("hi", "lo").agg(F.min("doc_id").alias("least")).join(named, ["hi", "lo"], "left")
     per_node = per_node.withColumn("root", F.coalesce("root", F.struct("hi", "lo")))
-    smallest = per_node.groupBy("root").agg(F.min("least").alias("component_id"))
+    # Kept, so that the join below has a plain exchange on either side, which Spark can split where one component is large.
+    smallest = written(per_node.groupBy("root").agg(F.min("least").alias("component_id")), "join-smallest")
     answer = written(per_node.join(smallest, "root").select("hi", "lo", "component_id"), "join-components")
     out = members.join(answer, ["hi", "lo"], "left")
     own = F.when(F.col("n") == 0, F.col("doc_id")).otherwise(F.col("component_id"))
