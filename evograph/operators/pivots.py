@@ -85,9 +85,11 @@ def components(graph: DataFrame, beta: float) -> DataFrame:
         labels = after.drop("was")
 
 
-def path_topics(edges: DataFrame, side: str) -> DataFrame:
-    """pivot, beta_idx, topic_id: the topics of a pivot's future (targets) or past (sources), without the pivot."""
-    return edges.select("pivot", "beta_idx", F.col("y" if side == "future" else "x").alias("topic_id")).distinct()
+def path_topics(edges: DataFrame, side: str, include_pivot: bool = False) -> DataFrame:
+    """pivot, beta_idx, topic_id: the topics of a pivot's future (targets) or past (sources), without the pivot or with it."""
+    end = F.col("y" if side == "future" else "x")
+    topic = F.explode(F.array(end, F.col("pivot"))) if include_pivot else end
+    return edges.select("pivot", "beta_idx", topic.alias("topic_id")).distinct()
 
 
 def spectrum(levels: DataFrame) -> DataFrame:
