@@ -38,14 +38,16 @@ class Rule:
     high: float | None = None
 
 
-#: Production thresholds. Ratios are by word unless the name says line.
+#: Production thresholds. Ratios are by word unless the name says line. One stop word is granted, as short texts may have none by
+#: chance; a word stutters if it equals the one before it.
 RULES = (
     Rule("n_words", low=10),
     Rule("repeat_ratio", high=0.2),
     Rule("mean_word_length", low=2.0, high=14.0),
-    Rule("symbol_ratio", high=0.3),
+    Rule("symbol_ratio", high=0.1),
     Rule("stop_word_ratio", low=0.02),
     Rule("bang_ratio", high=0.3),
+    Rule("stutter_ratio", high=0.3),
     Rule("dup_line_ratio", high=0.5),
     Rule("ellipsis_line_ratio", high=0.3),
 )
@@ -90,6 +92,7 @@ def measured(docs: DataFrame, text: str = "text") -> DataFrame:
     }).drop("_w", "_lines")
     df = df.withColumn("_win", F.when(F.col("n_words") >= WINDOW, F.transform(
         F.sequence(F.lit(0), F.size("_h") - WINDOW), lambda i: F.xxhash64(*(F.get(F.col("_h"), i + k) for k in range(WINDOW))))))
+    df = df.withColumn("_stutters", F.when(F.col("n_words") >= 2, F.size(F.filter(F.sequence(F.lit(1), F.size("_h") - 1), lambda i: F.get(F.col("_h"), i) == F.get(F.col("_h"), i - 1)))).otherwise(0))
     # Only a text with some window twice is sorted.
     df = df.withColumn("_at", F.when(F.size(F.array_distinct("_win")) < F.size("_win"), F.sort_array(F.transform("_win", lambda h, i: F.struct(h.alias("h"), i.alias("i"))))))
     same = lambda p, k: F.coalesce(F.get(F.col("_at"), k)["h"] == p["h"], F.lit(False))
@@ -101,8 +104,9 @@ def measured(docs: DataFrame, text: str = "text") -> DataFrame:
         "repeat_ratio": F.col("n_repeat_words") / n,
         "mean_word_length": F.col("word_chars") / n,
         "symbol_ratio": F.col("n_symbols") / n,
-        "stop_word_ratio": F.col("_stops") / n,
+        "stop_word_ratio": (F.col("_stops") + 1) / n,
         "bang_ratio": F.col("_bangs") / n,
+        "stutter_ratio": F.col("_stutters") / n,
         "dup_line_ratio": F.col("n_dup_lines") / lines,
         "ellipsis_line_ratio": F.col("_ellipses") / lines,
     }
@@ -141,10 +145,10 @@ m AS (SELECT d.doc_id, len(w) AS n_words, length(array_to_string(w, '')) AS word
     length(t) - length(replace(t, '!', '')) AS bangs, len(lines) AS n_lines,
     len(lines) - len(list_distinct(lines)) AS n_dup_lines,
     len(list_filter(lines, lambda x: ends_with(x, '...') OR ends_with(x, '…'))) AS ellipses,
-    len(list_filter(w, lambda x: x IN ({stops}))) AS stops, coalesce(n_repeat_words, 0) AS n_repeat_words
+    len(list_filter(w, lambda x: x IN ({stops}))) AS stops, len(list_filter(range(2, len(w) + 1), lambda i: w[i] = w[i - 1])) AS stutters, coalesce(n_repeat_words, 0) AS n_repeat_words
     FROM d LEFT JOIN rep ON d.doc_id = rep.doc_id),
 q AS (SELECT *, n_repeat_words / greatest(n_words, 1) AS repeat_ratio, word_chars / greatest(n_words, 1) AS mean_word_length,
-    n_symbols / greatest(n_words, 1) AS symbol_ratio, stops / greatest(n_words, 1) AS stop_word_ratio, bangs / greatest(n_words, 1) AS bang_ratio,
+    n_symbols / greatest(n_words, 1) AS symbol_ratio, (stops + 1) / greatest(n_words, 1) AS stop_word_ratio, stutters / greatest(n_words, 1) AS stutter_ratio, bangs / greatest(n_words, 1) AS bang_ratio,
     n_dup_lines / greatest(n_lines, 1) AS dup_line_ratio, ellipses / greatest(n_lines, 1) AS ellipsis_line_ratio,
     (n_words < 10 OR 100 * n_repeat_words > 20 * n_words) AS base_failed FROM m)
 SELECT doc_id, n_words::BIGINT AS n_words, word_chars::BIGINT AS word_chars, n_symbols::BIGINT AS n_symbols, n_dup_lines::BIGINT AS n_dup_lines,
