@@ -57,15 +57,3 @@ def written(df: DataFrame, name: str) -> DataFrame:
     path = new_folder(df.sparkSession, name)
     df.write.parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
-
-
-def forget(df: DataFrame) -> None:
-    """Remove the files of a table made by written(), once nothing reads them any more."""
-    spark = df.sparkSession
-    root = shared_folder(spark)
-    for file in df.inputFiles()[:1]:
-        folder = file.rsplit("/", 1)[0]
-        if folder.rsplit("/", 1)[0].split(":")[-1].lstrip("/") != root.split(":")[-1].lstrip("/"):
-            raise ValueError(f"{folder} is not below the shared folder")
-        path = spark._jvm.org.apache.hadoop.fs.Path(folder)
-        path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
