@@ -29,8 +29,8 @@ from pyspark.sql import functions as F
 
 from evograph.llm.common import n_words, written
 
-#: Bigrams. Trigrams cost nearly twice the time and disk, see the README.
-ORDER = 2
+#: Trigrams: two steps back.
+ORDER = 3
 ALPHA = 0.4
 LEAST = 2
 BATCH = 16_000_000
@@ -242,3 +242,19 @@ s AS (SELECT p.doc_id, CASE WHEN b.c >= {LEAST} THEN ln(b.c / x.c) WHEN p.before
     FROM p JOIN u ON u.one = p.one LEFT JOIN b ON b.before = p.before AND b.one = p.one LEFT JOIN u x ON x.one = p.before),
 a AS (SELECT doc_id, sum(v) AS score, count(*) AS n FROM s GROUP BY 1)
 SELECT t.doc_id, coalesce(n, 0)::BIGINT AS n_words, round(coalesce(score, 0), 4) AS score, round(score / n, 4) AS mean_score FROM t LEFT JOIN a ON a.doc_id = t.doc_id"""
+
+
+def oracle_trigrams() -> str:
+    """Trigram scores in DuckDB's SQL, to four digits."""
+    return rf"""
+WITH t AS (SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') AS w FROM documents),
+p AS MATERIALIZED (SELECT doc_id, w[i] AS one, CASE WHEN i > 1 THEN w[i - 1] END AS before, CASE WHEN i > 2 THEN w[i - 2] END AS first FROM t, unnest(range(1, len(w) + 1)) AS r(i)),
+u AS MATERIALIZED (SELECT one, count(*) AS c FROM p GROUP BY 1),
+b AS MATERIALIZED (SELECT before, one, count(*) AS c FROM p WHERE before IS NOT NULL GROUP BY ALL),
+g AS MATERIALIZED (SELECT first, before, one, count(*) AS c FROM p WHERE first IS NOT NULL GROUP BY ALL),
+s AS (SELECT p.doc_id, CASE WHEN g.c >= {LEAST} THEN ln(g.c / y.c) ELSE CASE WHEN p.first IS NOT NULL THEN ln({ALPHA}) ELSE 0 END
+        + CASE WHEN b.c >= {LEAST} THEN ln(b.c / x.c) ELSE CASE WHEN p.before IS NOT NULL THEN ln({ALPHA}) ELSE 0 END + ln(u.c / (SELECT count(*) FROM p)) END END AS v
+    FROM p JOIN u ON u.one = p.one LEFT JOIN b ON b.before = p.before AND b.one = p.one LEFT JOIN u x ON x.one = p.before
+    LEFT JOIN g ON g.first = p.first AND g.before = p.before AND g.one = p.one LEFT JOIN b y ON y.before = p.first AND y.one = p.before),
+a AS (SELECT doc_id, sum(v) AS score, count(*) AS n FROM s GROUP BY 1)
+SELECT t.doc_id, coalesce(n, 0)::BIGINT AS n_words, round(coalesce(score, 0), 4) AS score, round(score / n, 4) AS mean_score FROM t LEFT JOIN a ON a.doc_id = t.doc_id"""

@@ -72,7 +72,7 @@ QUERIES = {
 
 ORACLES = {
     "op4_top_inner_products": top_inner_products.oracle(),
-    "op6_backoff_scores": backoff_scores.oracle(),
+    "op6_backoff_scores": backoff_scores.oracle_trigrams(),
     "op8_quality_rules": quality_rules.oracle(),
     "op9_jaccard_join": jaccard_join.oracle(),
     "op10_chat_format": chat_format.oracle(),

@@ -7,10 +7,11 @@ import re
 import string
 from collections import Counter
 
+import duckdb
 import pytest
 from pyspark.sql import functions as F
 
-from evograph.llm import backoff_scores, secret_scan, top_inner_products
+from evograph.llm import backoff_scores, queries, secret_scan, top_inner_products
 from tests.llm.texts import ODD, docs
 
 ASSIGN = re.compile(r"""((?i:password|passwd|secret|token|api_?key))["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", re.A)
@@ -97,3 +98,20 @@ def test_scores_equal_brute_force(spark, order):
     want = sorted((i or -1, n, s) for i, n, s in brute_scores(rows, order))
     assert [x[:2] for x in got] == [x[:2] for x in want] and [x[2] for x in got] == pytest.approx([x[2] for x in want])
     assert backoff_scores.scores(docs(spark, [])).count() == 0
+
+
+def test_the_query_scores_trigrams(spark):
+    sf = "/root/testdata/sf0.001"
+    con = duckdb.connect()
+    con.execute(f"CREATE VIEW documents AS SELECT * FROM '{sf}/documents.parquet'")
+    rows = con.sql("SELECT doc_id, text, NULL FROM documents").fetchall()
+    want = {i: (n, s) for i, n, s in brute_scores(rows, 3)}
+    sql = {r[0]: r[1:] for r in con.sql(queries.ORACLES["op6_backoff_scores"]).fetchall()}
+    got = {r.doc_id: r for r in queries.op6_backoff_scores(spark, sf).collect()}
+    assert got.keys() == want.keys() == sql.keys()
+    for i, (n, s) in want.items():
+        assert (got[i].n_words, got[i].score) == (n, pytest.approx(s, abs=1e-3))
+        assert sql[i][:2] == (n, pytest.approx(s, abs=1e-3))
+    # The SQL for bigrams still holds for what it states.
+    two = {r[0]: r[2] for r in con.sql(backoff_scores.oracle()).fetchall()}
+    assert {r.doc_id: round(r.score, 3) for r in backoff_scores.scores(docs(spark, rows, "score"), order=2).collect()} == pytest.approx({i: s for i, s in two.items()}, abs=2e-3)
