@@ -3,11 +3,20 @@
 from __future__ import annotations
 
 import __spark_entry__ as entry
-from evograph.operators import topics
+from evograph.operators import diversity, topics
 from evograph.plans.fixture import TopicGraph
 
+SF = "/root/testdata/sf0.001"
+
 
 def test_lda_gets_the_whole_vocabulary(spark, monkeypatch):
     sf = "/root/testdata/sf0.01"
     monkeypatch.setattr(topics, "lda", lambda terms, vocab, **_: vocab)
     assert entry.queries()["lda_topics"](spark, sf).count() == TopicGraph.of(spark, sf).vocab.count() > 2000
+
+
+def test_number_of_topics_by_the_stated_test(spark):
+    swept = spark.createDataFrame([(5, 0.3), (10, 0.04), (20, 0.049), (40, 0.05), (80, 0.5)], "k int, share double")
+    assert diversity.choose(swept).first().k == 20
+    # No number of sources meets it.
+    assert entry.queries()["diversity_choose_k"](spark, SF).first().k is None
