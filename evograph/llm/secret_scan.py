@@ -1,7 +1,7 @@
 """Secret scans: fixed patterns, and a battery of randomness tests with false-discovery control.
 
 The base patterns (assign, access, hex) always count. Every further run of 20 or more key characters that holds no base span is
-a candidate `random`. Its encoding is inferred from its characters (decimal, hex, base32, base36, base64), and three tests
+a candidate `random`. Its encoding is inferred from its characters (decimal, hex and base36 in either case, base32, base64), and three tests
 ask whether it could be drawn evenly from that encoding's alphabet:
 chi-squared uniformity of the symbols, the number of runs above and below the alphabet's middle, and the
 serial correlation of neighbours. Their p-values combine by Fisher's method into p_random.
@@ -44,12 +44,14 @@ STEPS, POWERS = 20, 60
 ALPHABETS = {
     "decimal": "0123456789",
     "hex": "0123456789abcdef",
+    "hex_upper": "0123456789ABCDEF",
     "base32": "ABCDEFGHIJKLMNOPQRSTUVWXYZ234567",
     "base36": "0123456789abcdefghijklmnopqrstuvwxyz",
+    "base36_upper": "0123456789ABCDEFGHIJKLMNOPQRSTUVWXYZ",
     "base64": "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/-_",
 }
 #: Base 64 has 64 symbols in use: either of two pairs of signs.
-SYMBOLS = {"decimal": 10, "hex": 16, "base32": 32, "base36": 36, "base64": 64}
+SYMBOLS = {"decimal": 10, "hex": 16, "hex_upper": 16, "base32": 32, "base36": 36, "base36_upper": 36, "base64": 64}
 
 _ASSIGN = re.compile(r"""(password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", re.I | re.A)
 # The keys' last letters; a text without one of these holds no assignment.

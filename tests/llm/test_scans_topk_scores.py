@@ -46,6 +46,21 @@ def test_battery_tells_random_from_words(spark):
     assert secret_scan.battery("ab" * 20)[-1] < 1e-6 and secret_scan.infer("00ff") == "hex" and secret_scan.infer("MZXW6===") == "base32"
 
 
+@pytest.mark.parametrize(("encoding", "alphabet"), [("hex_upper", "0123456789ABCDEF"), ("base36_upper", string.digits + string.ascii_uppercase)])
+def test_upper_case_keys_are_found(spark, encoding, alphabet):
+    rng = random.Random(6)
+    token = lambda n: "".join(rng.choice(alphabet) for _ in range(n))
+    for n in (20, 32, 40, 64):
+        kept = [secret_scan.battery(token(n))[-1] > secret_scan.ALPHA for _ in range(300)]
+        assert sum(kept) >= 290, (n, sum(kept))
+    assert secret_scan.infer(token(64)) == encoding
+    words = ["internal", "Community", "DOCUMENTATION", "page", "NETWORK", "thing", "nation", "2024"]
+    plain = [(i, " ".join(rng.choice(words) for _ in range(300)), None) for i in range(40)]
+    planted = [(1000 + i, f"some words {token(64)} and more", None) for i in range(40)]
+    found = [r.doc_id for r in secret_scan.digests(docs(spark, plain + planted)).where("spans LIKE '%random%'").collect()]
+    assert len(found) >= 36 and min(found) >= 1000
+
+
 @pytest.mark.parametrize("rows", [ODD, []])
 def test_scan_of_odd_documents(spark, rows):
     assert secret_scan.digests(docs(spark, rows, "spans")).count() == len(rows)
