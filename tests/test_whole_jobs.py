@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import __spark_entry__ as entry
 from evograph.operators import diversity, topics
+from evograph.plans import registry
 from evograph.plans.fixture import TopicGraph
 
 SF = "/root/testdata/sf0.001"
@@ -20,3 +21,8 @@ def test_number_of_topics_by_the_stated_test(spark):
     assert diversity.choose(swept).first().k == 20
     # No number of sources meets it.
     assert entry.queries()["diversity_choose_k"](spark, SF).first().k is None
+
+
+def test_sweep_runs_lda_for_each_number(spark):
+    rows = registry.lda_sweep(TopicGraph.of(spark, SF), [2, 3], max_iter=1).collect()
+    assert sorted(r.k for r in rows) == [2, 3] and all(0 <= r.share <= 1 for r in rows)
