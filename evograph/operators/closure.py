@@ -85,19 +85,20 @@ def incremental(graph: DataFrame, betas: list[float], log: JoinLog | None = None
     path or none, followed by steps. t1, t2, d, beta_idx.
     """
     log, parts = log if log is not None else JoinLog(), []
+    name = "incremental" if prune else "incremental_unpruned"
     old, above = None, None
     for i in sorted(range(len(betas)), key=lambda j: -betas[j]):
         band = cut(graph, betas[i])
         band = kept((band if above is None else band.where(F.col("sim") < above)).select("t1", "t2"), "closure-band")
         if old is None:
-            known = _grow("incremental", betas[i], band, band, band, log, join, prune)
+            known = _grow(name, betas[i], band, band, band, log, join, prune)
         else:
             began = monotonic()
             steps = kept(band.unionByName(_followed(band, old, join)).distinct(), "closure-steps")
             n = steps.count()
-            log.add("incremental", betas[i], 0, n, began)
+            log.add(name, betas[i], 0, n, began)
             start = old.unionByName(steps).distinct()
-            known = _grow("incremental", betas[i], start, start, steps, log, join, prune) if n else old
+            known = _grow(name, betas[i], start, start, steps, log, join, prune) if n else old
         old = kept(known, "closure-known")
         above = betas[i]
         parts.append((i, old))

@@ -26,3 +26,12 @@ def test_number_of_topics_by_the_stated_test(spark):
 def test_sweep_runs_lda_for_each_number(spark):
     rows = registry.lda_sweep(TopicGraph.of(spark, SF), [2, 3], max_iter=1).collect()
     assert sorted(r.k for r in rows) == [2, 3] and all(0 <= r.share <= 1 for r in rows)
+
+
+def test_each_closure_is_logged(spark, monkeypatch):
+    monkeypatch.setattr(registry, "BETAS", [0.5, 0.7])
+    rows = entry.queries()["tc_joins_by_variant"](spark, SF).collect()
+    by = {n: [r for r in rows if r.algorithm == n] for n in ("scratch", "incremental", "incremental_unpruned", "doubling")}
+    assert {n: len({r.beta for r in found}) for n, found in by.items()} == dict.fromkeys(by, 2)
+    # Pairs that are known are found again without pruning.
+    assert sum(r.n_rows for r in by["incremental_unpruned"]) > sum(r.n_rows for r in by["incremental"])
