@@ -3,14 +3,18 @@
 Documents with equal sets are one node. Small sets (up to a boundary size) meet on enumerated subsets: two sets of sizes a and b
 reach the threshold if and only if they share a subset of a certain fixed size, so each lists its subsets of that size and equal
 subsets are links without any further test. Larger sets meet in inverted lists. A set is entered there under its rarest
-shingles only, as many as it may lack of a partner plus one. Rarity comes from counts of all shingles in a table of CELLS counters,
-so its order may err but is the same for all sets, which is all that the join's exactness needs.
+shingles only, as many as it may lack of a partner plus one. Rarity comes from counts of all shingles in a table of CELLS counters (a task's
+stop at 255, and are summed over tasks), so its order may err but is the same for all sets, which is all that the join's exactness needs.
 The boundary is where the estimated cost, keys listed against postings scanned, is least.
 
 Lists too are light or heavy. Two entries are a pair; up to LIGHT entries give their pairs; both kinds are made distinct, then
-bounded by sizes and by counts of shingles in CLASSES hash classes (their minima sum to a bound of the overlap), and only then
+bounded by sizes and by counts of shingles in CLASSES hash classes (their minima sum to a bound of the overlap; a count of 255 bounds nothing), and only then
 checked on whole sets. The nodes of longer lists are dealt to buckets of bounded size; pairs of buckets
-that occur in some list are checked with one matrix product each, and give a spanning forest of their links.
+that occur in some list are checked with one matrix product each, and give a spanning forest of their links. The buckets
+of a list are dealt to blocks and meet block by block, so that a list of any length is spread over tasks.
+
+Rows reach Python in small Arrow batches, and what a worker keeps between them (counters, one byte for each cell, hashes of words) is some
+50 MB, whatever the input.
 
 Sets are recomputed from the texts of those nodes that some pair or bucket needs, and never stored for the rest.
 Links join in components by minimum labels with pointer jumping.
@@ -32,17 +36,19 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from evograph.llm.common import written
+from evograph.llm.common import forget, small_batches, written
 
 CELLS = 1 << 24
 CHUNKS = 64
-CLASSES = 32
+CLASSES = 64
 LIGHT = 32
 BUCKET_NODES, BUCKET_SHINGLES = 256, 100_000
-#: Keys of 8 bytes, broadcast up to this many; beyond, a shuffled join.
-BROADCAST_KEYS = 2_000_000
+#: Buckets of a list that meet in one row.
+MEETING = 32
+#: Keys and what stands beside them take 40 bytes at most; so many are broadcast (20 MB), more are joined by a shuffle.
+BROADCAST_KEYS = 500_000
 LARGEST_SMALL = 40
-MEMO = 200_000
+MEMO = 100_000
 #: Rows that a Python worker holds as objects at a time.
 ROWS = 512
 
@@ -128,7 +134,7 @@ def _members(k: int):
     """Pass 1: doc_id, hi, lo, n of each row; after the last row of a task its counters, in chunks, packed."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        cells, seen = np.zeros(CELLS, np.uint16), False
+        cells, seen = np.zeros(CELLS, np.uint8), False
         schema = pa.schema([("doc_id", pa.int64()), ("hi", pa.int64()), ("lo", pa.int64()), ("n", pa.int64()), ("chunk", pa.int32()), ("packed", pa.binary())])
         for batch in _slices(batches):
             his, los, ns, held = [], [], [], []
@@ -142,24 +148,18 @@ def _members(k: int):
             if held:
                 seen = True
                 where, times = np.unique((np.concatenate(held) & np.uint64(CELLS - 1)).astype(np.int64), return_counts=True)
-                cells[where] = np.minimum(cells[where] + times, 65535)
+                cells[where] = np.minimum(cells[where] + times, 255)
                 none = [None] * len(held)
                 yield pa.RecordBatch.from_arrays([batch.column("doc_id").cast(pa.int64()), *(pa.array(c, f.type) for c, f in zip((his, los, ns, none, none), list(schema)[1:], strict=True))], schema=schema)
         if seen:
             for i, part in enumerate(np.split(cells, CHUNKS)):
                 if part.any():
-                    # Low bytes compress apart from the high ones, which are nearly all 0.
-                    data = zlib.compress((part & 255).astype(np.uint8).tobytes() + (part >> 8).astype(np.uint8).tobytes(), 1)
+                    data = zlib.compress(part.tobytes(), 1)
                     yield pa.RecordBatch.from_arrays([pa.array([v], f.type) for v, f in zip((None, None, None, None, i, data), schema, strict=True)], schema=schema)
 
     return run
 
 
-def _unpacked(data: bytes) -> np.ndarray:
-    raw = np.frombuffer(zlib.decompress(data), np.uint8).reshape(2, -1).astype(np.int64)
-    return raw[0] + (raw[1] << 8)
-
-
 def rarity(members: DataFrame) -> np.ndarray:
     """One byte for each cell: its count, above 64 on a logarithmic scale. A fixed size, whatever the input."""
     size = CELLS // CHUNKS
@@ -178,11 +178,12 @@ def rarity(members: DataFrame) -> np.ndarray:
                     if at is not None:
                         yield out()
                     at, held = chunk, np.zeros(size, np.int64)
-                held += _unpacked(data)
+                held += np.frombuffer(zlib.decompress(data), np.uint8)
         if at is not None:
             yield out()
 
-    rows = members.where(F.col("chunk").isNotNull()).select("chunk", "packed").repartition(CHUNKS, "chunk").sortWithinPartitions("chunk").mapInArrow(total, "chunk int, packed binary").collect()
+    with small_batches(members.sparkSession):
+        rows = members.where(F.col("chunk").isNotNull()).select("chunk", "packed").repartition(CHUNKS, "chunk").sortWithinPartitions("chunk").mapInArrow(total, "chunk int, packed binary").collect()
     level = np.zeros((CHUNKS, size), np.uint8)
     for r in rows:
         level[r["chunk"]] = np.frombuffer(zlib.decompress(r["packed"]), np.uint8)
@@ -200,7 +201,7 @@ def _entries(k: int, percent: int, small: int, packed: bytes):
             for text, key in zip(_texts(batch, "text"), batch.column("key").to_pylist(), strict=True):
                 if key in seen:
                     continue
-                if len(seen) < 200_000:  # saves work on copies only
+                if len(seen) < MEMO:  # saves work on copies only
                     seen.add(key)
                 z = shingles(text, k)
                 s = len(z)
@@ -216,7 +217,7 @@ def _entries(k: int, percent: int, small: int, packed: bytes):
                             h = xxhash.xxh3_64_intdigest(np.array(kept, np.uint64).tobytes(), a * 1000 + b)
                             subsets.append(h - (1 << 64) if h >> 63 else h)
                             roles.append(3 if a == b else 1 if s == a else 2)
-                classes = np.minimum(np.bincount((z >> np.uint64(59)).astype(np.int64), minlength=CLASSES), 65535).astype("<u2").tobytes()
+                classes = np.minimum(np.bincount((z >> np.uint64(58)).astype(np.int64), minlength=CLASSES), 255).astype(np.uint8).tobytes()
                 rows.append((*_name(z), key, s, classes, prefix, subsets, roles))
             if rows:
                 yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*rows, strict=True), schema, strict=True)], schema=schema)
@@ -249,9 +250,9 @@ def _possible(percent: int):
         for batch in _slices(batches):
             if not batch.num_rows:
                 continue
-            a, b = (np.frombuffer(b"".join(batch.column(c).to_pylist()), "<u2").reshape(-1, CLASSES).astype(np.int64) for c in ("ca", "cb"))
+            a, b = (np.frombuffer(b"".join(batch.column(c).to_pylist()), np.uint8).reshape(-1, CLASSES).astype(np.int64) for c in ("ca", "cb"))
             n = batch.column("na").to_numpy() + batch.column("nb").to_numpy()
-            most = np.where((a == 65535) | (b == 65535), np.maximum(a, b) * (1 << 30), np.minimum(a, b)).sum(1)
+            most = np.where((a == 255) | (b == 255), 1 << 40, np.minimum(a, b)).sum(1)
             yield batch.filter(pa.array((100 + percent) * np.minimum(most, n) >= percent * n)).select(["a", "b"])
 
     return run
@@ -333,6 +334,22 @@ def checked_broadcast(table: DataFrame, most: int = BROADCAST_KEYS) -> DataFrame
     return F.broadcast(table) if table.limit(most + 1).count() <= most else table
 
 
+def bucket_meetings(present: DataFrame) -> DataFrame:
+    """The pairs x <= y of buckets with a list in common. present: at, bucket, without repetitions.
+
+    A list's buckets are dealt to blocks of about MEETING. A bucket goes to the row of each pair of blocks that has its own block
+    in it, so a row holds two blocks at most, however long the list.
+    """
+    blocks = present.groupBy("at").agg(F.ceil(F.count("*") / MEETING).cast("int").alias("blocks"))
+    placed = present.join(blocks, "at").withColumn("own", F.pmod(F.xxhash64("bucket"), F.col("blocks")).cast("int"))
+    sent = placed.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    met = sent.withColumns({"p": F.least("own", "other"), "q": F.greatest("own", "other")}).groupBy("at", "p", "q")
+    side = lambda of: F.collect_list(F.when(F.col("own") == F.col(of), F.col("bucket")))
+    rows = met.agg(side("p").alias("left"), side("q").alias("right"))
+    pair = lambda x: lambda y: F.struct(F.least(x, y).alias("x"), F.greatest(x, y).alias("y"))
+    return rows.select(F.explode(F.flatten(F.transform("left", lambda x: F.transform("right", pair(x))))).alias("m")).select("m.*").distinct()
+
+
 def joined(docs: DataFrame, k: int = 3, percent: int = 90) -> tuple[DataFrame, DataFrame]:
     """(members, links): doc_id, hi, lo, n of every row, and links a, b between nodes (hi, lo) that span the components."""
     own = docs.select("doc_id", "text")
@@ -369,9 +386,7 @@ def joined(docs: DataFrame, k: int = 3, percent: int = 90) -> tuple[DataFrame, D
     scale = cluster.groupBy("cluster").agg(F.greatest(F.ceil(F.count("*") / BUCKET_NODES), F.ceil(F.sum("n") / BUCKET_SHINGLES)).alias("parts"))
     dealt = cluster.join(scale, "cluster").select("id", "cluster", F.pmod(F.xxhash64("id"), F.col("parts")).alias("part"))
     dealt = written(dealt.withColumn("bucket", F.struct("cluster", "part")).select("id", "bucket"), "join-buckets")
-    present = heavy.select("at", "id").join(dealt, "id").groupBy("at", "bucket").count().groupBy("at").agg(F.sort_array(F.collect_list("bucket")).alias("bs"))
-    upto = F.transform(F.col("bs"), lambda x, i: F.transform(F.slice("bs", F.lit(1), i + 1), lambda y: F.struct(y.alias("x"), x.alias("y"))))
-    meetings = present.select(F.explode(F.flatten(upto)).alias("m")).select("m.*").distinct()
+    meetings = bucket_meetings(written(heavy.select("at", "id").join(dealt, "id").select("at", "bucket").distinct(), "join-present"))
 
     # Whole sets of what is left.
     asked = pairs.select(F.explode(F.array("a", "b")).alias("id")).unionByName(dealt.select("id")).distinct()
@@ -396,9 +411,11 @@ def components(links: DataFrame) -> DataFrame:
         better = labels.join(near, "id").select("id", "root", F.least("root", "near").alias("near"))
         jump = labels.select(F.col("id").alias("near"), F.col("root").alias("far"))
         after = written(better.join(jump, "near", "left").select("id", F.col("root").alias("was"), F.least("near", F.coalesce("far", "near")).alias("root")), "join-labels")
+        forget(labels)
         if not after.where("was <> root").limit(1).count():
-            return after.drop("was")
-        labels = after.drop("was")
+            forget(edges)
+            return after
+        labels = after
 
 
 def classes(docs: DataFrame, k: int = 3, percent: int = 90) -> DataFrame:
