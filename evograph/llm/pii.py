@@ -7,6 +7,8 @@ pattern of votes over the whole table; expectation-maximisation on those counts
 how reliable each labeler is for personal and for other spans. The posteriors so gained train a logistic span classifier
 on kind, votes and length. It is compiled into one column and decides about the spans beyond the base.
 
+On tables that hold nothing beyond the base kinds, the classifier adds nothing; its scores stand beside every span.
+
 The table of counts has at most 8 kinds x 3^5 votes x 4 length classes = 7,776 rows however large the input is; only it
 reaches the driver, where the two fits run. Texts are read once and never shuffled.
 
@@ -22,16 +24,24 @@ import math
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from evograph.llm.common import written
+from evograph.llm.common import STRETCH, let, part, pieces, running, span_sql, written
 
 BASE = ("email", "ip", "card", "phone")
 KINDS = (*BASE, "idnum", "iban", "spoken", "person")
 LABELERS = ("shape", "checksum", "gazetteer", "context", "other")
 
-# Gazetteers, context words and titles.
-TOP_DOMAINS = "com org net edu gov io info biz de fr es uk it nl eu us ca ch at be se no dk pl pt br jp cn in au".split()
-FIRST_NAMES = "James Mary John Patricia Robert Jennifer Michael Linda William Elizabeth David Susan Maria Anna Peter Paul Hans Klaus Ursula Pierre Jean Marie Carlos José Juan Luis Carmen".split()
-COUNTRIES = "DE FR ES GB IT NL BE AT CH PT PL SE NO DK FI IE LU GR CZ HU".split()
+# Gazetteers, context words and titles. Generic top-level domains (any two letters count as a country's); frequent given
+# names of the four languages, from common knowledge; countries with IBANs.
+TOP_DOMAINS = "com org net edu gov mil int info biz name pro aero coop museum arpa mobi jobs travel app dev online site shop xyz cloud tech blog".split()
+FIRST_NAMES = (
+    "James Mary John Patricia Robert Jennifer Michael Linda William Elizabeth David Barbara Richard Susan Joseph Jessica Thomas Sarah Charles Karen "
+    "Christopher Nancy Daniel Lisa Matthew Margaret Anthony Betty Mark Sandra Donald Ashley Steven Kimberly Paul Emily Andrew Donna Joshua Michelle "
+    "Kenneth Carol Kevin Amanda Brian Dorothy George Melissa Edward Deborah Ronald Stephanie Timothy Rebecca Jason Laura Jeffrey Helen Ryan Sharon "
+    "Maria Anna Peter Hans Klaus Ursula Wolfgang Monika Jürgen Petra Stefan Sabine Andreas Renate Heinz Helga Werner Karin Uwe Brigitte Dieter Ingrid "
+    "Pierre Jean Marie Michel Nathalie Philippe Isabelle Alain Sylvie Patrick Catherine Nicolas Françoise Christophe Martine Laurent Valérie Julien Sophie "
+    "Carlos José Juan Luis Carmen Antonio Manuel Francisco Josefa Javier Dolores Miguel Pilar Ángel Teresa Rafael Rosa Pedro Cristina Alejandro Lucía"
+).split()
+COUNTRIES = "AD AT BE BG CH CY CZ DE DK EE ES FI FR GB GR HR HU IE IS IT LI LT LU LV MC MT NL NO PL PT RO SE SI SK SM".split()
 OWN_WORDS = {
     "email": "e-?mail|contact|write|mailto|kontakt|correo|courriel", "ip": r"\bip\b|address|host|server|login|client",
     "card": "card|visa|credit|payment|karte|tarjeta|carte", "phone": "phone|tel|call|mobile|fax|telefon|móvil",
@@ -101,6 +111,7 @@ def _vote(yes: Column, no: Column | None = None) -> Column:
 def _votes(kind: str, x: Column, before: Column) -> list[Column]:
     """In the order of LABELERS; the regex, gazetteer and context labelers of a kind."""
     domain = F.lower(F.regexp_extract(x, r"([A-Za-z]+)\z", 1))
+    known = domain.isin(*TOP_DOMAINS) | (F.length(domain) == 2)
     d = _digits(x)
     shape = {
         "email": _vote(x.rlike(r"\A[A-Za-z0-9][A-Za-z0-9._%+-]{0,63}@"), F.length(x) > 254), "ip": _vote(~x.rlike(r"(\A|\.)0[0-9]"), x.rlike(r"(\A|\.)0[0-9]")),
@@ -113,60 +124,66 @@ def _votes(kind: str, x: Column, before: Column) -> list[Column]:
         "idnum": _vote((F.length(d) == 9) & ~d.rlike(r"\A(?:000|666|9)|\A...00|0000\z"), d.rlike(r"\A(?:000|666)|0000\z")),
     }.get(kind, F.lit(0))
     gazetteer = {
-        "email": _vote(domain.isin(*TOP_DOMAINS)), "spoken": _vote(domain.isin(*TOP_DOMAINS), ~domain.isin(*TOP_DOMAINS)), "card": _vote(d.rlike(r"\A[3-6]"), d.rlike(r"\A[0189]")),
+        "email": _vote(known), "spoken": _vote(known, ~known), "card": _vote(d.rlike(r"\A[3-6]"), d.rlike(r"\A[0189]")),
         "phone": _vote(d.rlike(r"\A(?:1|7|20|27|3[0-469]|4[0-9]|5[0-8]|6[0-6]|8[1246]|9[0-58])")), "iban": _vote(F.substring(x, 1, 2).isin(*COUNTRIES), ~F.substring(x, 1, 2).isin(*COUNTRIES)),
         "person": _vote(F.regexp_extract(x, r"(\p{Lu}\p{Ll}+) \p{Lu}", 1).isin(*FIRST_NAMES)),
     }.get(kind, F.lit(0))
     return [shape, checksum, gazetteer, _vote(before.rlike(f"(?i)(?:{OWN_WORDS[kind]})")), F.when(before.rlike(f"(?i)(?:{OTHER_WORDS})"), -1).otherwise(0)]
 
 
-def candidates(docs: DataFrame, text: str = "text") -> DataFrame:
-    """The rows with `cands`: an array of start, rank (place of the kind), end, kind, length class and votes."""
-    t = F.coalesce(F.col(text), F.lit(""))
-    df = docs.withColumn("_t", t)
+def candidates(docs: DataFrame, keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
+    """`row` (a struct of the columns to keep) and `cands`: an array of start, rank (place of the kind), end, kind, length class and votes.
+
+    All work grows in proportion to the text, however many matches it holds: positions are running totals of the lengths of the matches
+    and of the pieces between them, and what a labeler reads is a match and the pieces before it, never a part cut from the text by position.
+    """
+    df = docs.select(F.struct(*keep).alias("row"), F.coalesce(F.col("text"), F.lit("")).alias("t"))
     seen = {
-        "email": _marked(F.col("_t"), r"(?<=[A-Za-z0-9-])\.(?=[A-Za-z0-9-])"),
-        "card": _marked(F.col("_t"), r"(?<=[0-9])[\x20-](?=[0-9])"),
+        "email": _marked(F.col("t"), r"(?<=[A-Za-z0-9-])\.(?=[A-Za-z0-9-])"),
+        "card": _marked(F.col("t"), r"(?<=[0-9])[\x20-](?=[0-9])"),
     }
     # A kind that marks separators works on a copy, made only for texts that can hold a match.
     df = df.withColumns({
-        "_s_email": F.when(F.contains(F.col("_t"), F.lit("@")), seen["email"]),
-        "_s_card": F.when(F.col("_t").rlike(r"[0-9][\x20-]?[0-9][\x20-]?[0-9][\x20-]?[0-9][\x20-]?[0-9][\x20-]?[0-9][\x20-]?[0-9][\x20-]?[0-9][\x20-]?[0-9][\x20-]?[0-9][\x20-]?[0-9][\x20-]?[0-9][\x20-]?[0-9][\x20-]?[0-9]"), seen["card"]),
+        "s_email": F.when(F.contains(F.col("t"), F.lit("@")), seen["email"]),
+        "s_card": F.when(F.col("t").rlike("[0-9]" + r"[\x20-]?[0-9]" * 13), seen["card"]),
     })
-    source = {k: F.col(f"_s_{k}") if k in seen else F.when(F.contains(F.col("_t"), F.lit(NEEDS[k])), F.col("_t")) if k in NEEDS else F.col("_t") for k in KINDS}
-    df = df.withColumns({f"_m_{k}": F.regexp_extract_all(source[k], F.lit(PATTERNS[k]), F.lit(0)) for k in KINDS})
-    df = df.withColumns({f"_p_{k}": F.when(F.size(f"_m_{k}") > 0, F.split(source[k], PATTERNS[k], -1)) for k in KINDS})
+    source = {k: F.col(f"s_{k}") if k in seen else F.when(F.contains(F.col("t"), F.lit(NEEDS[k])), F.col("t")) if k in NEEDS else F.col("t") for k in KINDS}
+    df = df.withColumns({f"m_{k}": F.regexp_extract_all(source[k], F.lit(PATTERNS[k]), F.lit(0)) for k in KINDS})
+    df = df.withColumns({f"p_{k}": F.when(F.size(f"m_{k}") > 0, F.split(source[k], PATTERNS[k], -1)) for k in KINDS})
 
-    def placed(kind: str) -> Column:
-        start = F.struct(F.lit(0).alias("at"), F.array().cast("array<struct<s:int,e:int>>").alias("out"))
-        pairs = F.arrays_zip(F.transform(f"_p_{kind}", lambda p: F.length(p)).alias("a"), F.transform(f"_m_{kind}", lambda m: F.length(m)).alias("b"))
+    def steps(kind: str) -> Column:
+        return F.when(F.size(f"m_{kind}") > 0, F.transform(f"m_{kind}", lambda m, i: (F.length(m) + F.length(F.get(F.col(f"p_{kind}"), i))).cast("long")))
 
-        def step(acc: Column, p: Column) -> Column:
-            s = acc["at"] + p["a"]
-            return F.struct((s + p["b"]).alias("at"), F.concat(acc["out"], F.array(F.struct(s.alias("s"), (s + p["b"]).alias("e")))).alias("out"))
-
-        # The piece after the last match has none beside it.
-        return F.when(F.size(f"_m_{kind}") > 0, F.aggregate(F.slice(pairs, F.lit(1), F.size(f"_m_{kind}")), start, step, lambda acc: acc["out"]))
-
-    df = df.withColumns({f"_at_{k}": placed(k) for k in KINDS}).drop(*(f"_p_{k}" for k in KINDS), *(f"_m_{k}" for k in KINDS), *(f"_s_{k}" for k in seen))
+    df = df.withColumns({f"d_{k}": steps(k) for k in KINDS})
+    df = df.withColumns({f"e_{k}": F.when(F.size(f"m_{k}") > 0, running(F.col(f"d_{k}"))) for k in KINDS})
 
     def judged(kind: str) -> Column:
-        def one(p: Column) -> Column:
-            x = F.substr(F.col("_t"), p["s"] + 1, p["e"] - p["s"])
-            before = F.substr(F.col("_t"), F.greatest(p["s"] - 39, F.lit(1)), F.least(p["s"], F.lit(40)))
+        def one(m: Column, i: Column) -> Column:
+            x = F.replace(m, F.lit(MARK), F.lit(".")) if kind == "email" else m
+            end = F.get(F.col(f"e_{kind}"), i).cast("int")
+            piece = lambda k: F.coalesce(F.get(F.col(f"p_{kind}"), k), F.lit(""))
+            before = F.right(F.concat(F.right(piece(i - 1), F.lit(CONTEXT)), F.lit(" "), F.right(piece(i), F.lit(CONTEXT))), F.lit(CONTEXT))
             votes = [v.cast("int").alias(n) for n, v in zip(LABELERS, _votes(kind, x, before), strict=True)]
-            size = F.least(F.lit(3), F.floor((p["e"] - p["s"]) / 10)).cast("int")
-            return F.struct(p["s"].alias("start"), F.lit(KINDS.index(kind)).alias("rank"), p["e"].alias("end"), F.lit(kind).alias("kind"), size.alias("size"), F.struct(*votes).alias("votes"), _passes(kind, x).alias("holds"))
-
-        found = F.transform(f"_at_{kind}", one)
-        return F.coalesce(F.filter(found, lambda c: c["holds"]) if kind in BASE else found, F.array().cast(_CANDS))
-
-    df = df.withColumns({"_base": F.concat(*(judged(k) for k in BASE)), "_more": F.concat(*(judged(k) for k in KINDS[len(BASE):]))})
-    # What lies over a base span is that span's matter.
-    apart = F.filter("_more", lambda c: ~F.exists("_base", lambda b: (b["start"] < c["end"]) & (c["start"] < b["end"])))
-    return df.withColumn("cands", F.sort_array(F.concat("_base", apart))).drop("_t", "_base", "_more", *(f"_at_{k}" for k in KINDS))
-
-
+            size = F.least(F.lit(3), F.floor(F.length(m) / 10)).cast("int")
+            return F.struct((end - F.length(m)).alias("start"), F.lit(KINDS.index(kind)).alias("rank"), end.alias("end"), F.lit(kind).alias("kind"), size.alias("size"), F.struct(*votes).alias("votes"), _passes(kind, x).alias("holds"))
+
+        found = F.transform(f"m_{kind}", one)
+        held = F.filter(found, lambda c: c["holds"]) if kind in BASE else found
+        return F.when(F.size(f"m_{kind}") > 0, held).otherwise(F.array().cast(_CANDS))
+
+    df = df.select("row", F.sort_array(F.concat(*(judged(k) for k in BASE))).alias("base"), F.concat(*(judged(k) for k in KINDS[len(BASE):])).alias("more"))
+    # What lies over a base span is that span's matter. Base spans are looked through by groups of neighbours.
+    group = lambda k: F.slice("base", k * STRETCH + 1, STRETCH)
+    groups = F.transform(F.sequence(F.lit(0), F.floor((F.size("base") - 1) / STRETCH).cast("int")), lambda k: F.struct(
+        F.get(F.col("base"), k * STRETCH)["start"].alias("start"), F.array_max(F.transform(group(k), lambda b: b["end"])).alias("end"), F.transform(group(k), lambda b: F.struct(b["start"], b["end"])).alias("spans")))
+    over = lambda c: lambda x: (x["start"] < c["end"]) & (c["start"] < x["end"])
+    apart = let(groups, lambda all_of: F.filter("more", lambda c: ~F.exists(all_of, lambda g: over(c)(g) & F.exists(g["spans"], over(c)))))
+    cands = F.when(F.size("more") == 0, F.col("base")).when(F.size("base") == 0, F.sort_array("more")).otherwise(F.sort_array(F.concat("base", apart)))
+    return df.select("row", cands.alias("cands"))
+
+
+#: How many characters before a match the context labelers read: of the piece of text before it, and of the one before the match before.
+CONTEXT = 40
 _CANDS = "array<struct<start:int,rank:int,end:int,kind:string,size:int,votes:struct<" + ",".join(f"{n}:int" for n in LABELERS) + ">,holds:boolean>>"
 
 
@@ -242,14 +259,22 @@ def score(c: Column, weights: list[float]) -> Column:
     return 1 / (1 + F.exp(-total))
 
 
-def spans(docs: DataFrame, threshold: float = 0.5, keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
-    """`keep` and `spans`: array of start, rank, end, kind of the base spans and those the classifier accepts."""
-    own = docs.select(*keep, F.col("text").alias("_text"))
-    found = written(candidates(own, "_text").drop("_text"), "pii-candidates")
+def _accepted(weights: list[float], threshold: float) -> Column:
+    return F.filter("cands", lambda c: (c["rank"] < len(BASE)) | (score(c, weights) >= threshold))
+
+
+def fitted(found: DataFrame) -> list[float]:
+    """The classifier of a table of candidates."""
     cells = vote_counts(found)
-    weights = train(cells, estimate(cells))
-    accepted = F.filter("cands", lambda c: (c["rank"] < len(BASE)) | (score(c, weights) >= threshold))
-    return found.select(*keep, F.transform(accepted, lambda c: F.struct(c["start"], c["rank"], c["end"], c["kind"])).alias("spans"))
+    return train(cells, estimate(cells))
+
+
+def spans(docs: DataFrame, threshold: float = 0.5, keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
+    """`row` (a struct of the columns to keep) and `spans`: array of start, rank, end, kind and score of the base spans and those the classifier accepts."""
+    found = written(candidates(docs, keep), "pii-candidates")
+    weights = fitted(found)
+    span = lambda c: F.struct(c["start"], c["rank"], c["end"], c["kind"], F.round(score(c, weights), 4).alias("score"))
+    return found.select("row", F.transform(_accepted(weights, threshold), span).alias("spans"))
 
 
 def joined(found: Column) -> Column:
@@ -258,29 +283,43 @@ def joined(found: Column) -> Column:
 
 
 def digests(docs: DataFrame) -> DataFrame:
-    """The contract's columns."""
+    """The contract's columns, the number of spans that the classifier added, and the least score of a span."""
     df = spans(docs)
     count = lambda k: F.size(F.filter("spans", lambda c: c["kind"] == k)).cast("long").alias(f"n_{k}")
     base = F.filter("spans", lambda c: c["rank"] < len(BASE))
-    return df.select("doc_id", *(count(k) for k in BASE), F.sha2(joined(base), 256).alias("base_sha256"), joined(F.col("spans")).alias("spans"))
+    added = F.size(F.filter("spans", lambda c: c["rank"] >= len(BASE))).cast("long").alias("n_added")
+    return df.select("row.doc_id", *(count(k) for k in BASE), F.sha2(joined(base), 256).alias("base_sha256"), joined(F.col("spans")).alias("spans"), added, F.array_min(F.transform("spans", lambda c: c["score"])).alias("least_score"))
 
 
 def masked(docs: DataFrame, threshold: float = 0.5) -> DataFrame:
     """The documents with every span of `text` replaced by its kind in angle brackets; overlapping spans become one.
 
-    All other columns stay. The spans come from the text itself, in one more reading of it: the classifier is fitted first.
+    All other columns stay, whatever their names. Texts are searched once: the rows with their candidates are a table in the shared folder, from
+    which the classifier is fitted and the texts are masked. Null texts stay null.
+    """
+    found = written(candidates(docs, tuple(docs.columns)), "pii-rows")
+    df = found.select("row", _accepted(fitted(found), threshold).alias("spans"))
+
+    def clean(b: Column) -> Column:
+        def kept(c: Column, i: Column) -> Column:
+            """The text between the spans before and this one, and its mark; nothing for a span that starts within those before."""
+            last = F.coalesce(F.get(b["upto"], i - 1), F.lit(0).cast("long"))
+            return F.when(c["start"] >= last, F.concat(part(b["cut"], last, c["start"]), F.lit("<"), F.upper(c["kind"]), F.lit(">"))).otherwise("")
+
+        return F.array_join(F.concat(F.transform("spans", kept), F.array(part(b["cut"], F.element_at(b["upto"], -1), F.length("row.text")))), "")
+
+    upto = running(F.transform("spans", lambda c: c["end"].cast("long")), F.array_max, F.greatest)
+    text = F.when(F.size("spans") > 0, let(F.struct(upto.alias("upto"), pieces(F.col("row.text")).alias("cut")), clean)).otherwise(F.col("row.text"))
+    return df.select(F.col("row").withField("text", text).alias("row")).select("row.*")
+
+
+def oracle_base() -> str:
+    """The base columns in DuckDB's SQL, for texts without control characters.
+
+    DuckDB's expressions have no possessive repeats and need none. Positions come from the lengths of matches and of the pieces between them.
     """
-    cells = vote_counts(candidates(docs.select("text")))
-    weights = train(cells, estimate(cells))
-    row = docs.select(F.struct(*docs.columns).alias("_row"), "text")
-    df = candidates(row).withColumn("_spans", F.filter("cands", lambda c: (c["rank"] < len(BASE)) | (score(c, weights) >= threshold)))
-    start = F.struct(F.lit("").alias("out"), F.lit(0).alias("at"))
-
-    def step(acc: Column, c: Column) -> Column:
-        fresh = c["start"] >= acc["at"]
-        text = F.concat(acc["out"], F.substr(F.col("text"), acc["at"] + 1, c["start"] - acc["at"]), F.lit("<"), F.upper(c["kind"]), F.lit(">"))
-        return F.struct(F.when(fresh, text).otherwise(acc["out"]).alias("out"), F.greatest(acc["at"], c["end"]).alias("at"))
-
-    clean = F.aggregate("_spans", start, step, lambda acc: F.concat(acc["out"], F.substr(F.col("text"), acc["at"] + 1, F.length("text"))))
-    text = F.when(F.size("_spans") > 0, clean).otherwise(F.col("text"))
-    return df.withColumn("_clean", text).select(F.col("_row").withField("text", F.col("_clean")).alias("_row")).select("_row.*")
+    kinds = {"email": r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)+", "ip": r"[0-9]+\.[0-9]+\.[0-9]+\.[0-9]+", "card": r"[0-9](?:[\x20-]?[0-9])+", "phone": r"\+[0-9][\x20().0-9-]+[0-9]"}
+    digits = "regexp_replace(x, '[^0-9]', '', 'g')"
+    luhn = f"list_sum(list_transform(range(1, length({digits}) + 1), lambda i: CASE WHEN i % 2 = 1 THEN {digits}[-i]::INT ELSE {digits}[-i]::INT * 2 - CASE WHEN {digits}[-i]::INT > 4 THEN 9 ELSE 0 END END)) % 10 = 0"
+    holds = {"email": "true", "ip": "len(list_filter(string_split(x, '.'), lambda q: q::HUGEINT > 255)) = 0", "card": f"length({digits}) BETWEEN 14 AND 19 AND {luhn}", "phone": f"length({digits}) BETWEEN 10 AND 15"}
+    return span_sql(kinds, {k: f"CASE WHEN {v} THEN true ELSE false END" for k, v in holds.items()})
