@@ -57,6 +57,16 @@ def op10_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
     return chat_format.digests(rows.unionByName(more))
 
 
+def pii_base(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The columns of op1 that SQL can check."""
+    return op1_pii(spark, sf_dir).select("doc_id", *(f"n_{k}" for k in pii.BASE), "base_sha256")
+
+
+def secret_base(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The columns of op3 that SQL can check."""
+    return op3_secret_scan(spark, sf_dir).select("doc_id", *(f"n_{k}" for k in secret_scan.BASE), "base_sha256")
+
+
 QUERIES = {
     "op1_pii": op1_pii,
     "op2_best_fit_packing": op2_best_fit_packing,
@@ -68,12 +78,17 @@ QUERIES = {
     "op8_quality_rules": op8_quality_rules,
     "op9_jaccard_join": op9_jaccard_join,
     "op10_chat_format": op10_chat_format,
+    "pii_base": pii_base,
+    "secret_base": secret_base,
 }
 
 ORACLES = {
     "op4_top_inner_products": top_inner_products.oracle(),
+    "op5_source_mix": source_mix.oracle(),
     "op6_backoff_scores": backoff_scores.oracle_trigrams(),
     "op8_quality_rules": quality_rules.oracle(),
     "op9_jaccard_join": jaccard_join.oracle(),
     "op10_chat_format": chat_format.oracle(),
+    "pii_base": pii.oracle_base(),
+    "secret_base": secret_scan.oracle_base(),
 }

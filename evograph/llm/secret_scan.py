@@ -1,14 +1,16 @@
 """Secret scans: fixed patterns, and a battery of randomness tests with false-discovery control.
 
 The base patterns (assign, access, hex) always count. Every further run of 20 or more key characters that holds no base span is
-a candidate `random`. Its encoding is inferred from its characters (decimal, hex and base36 in either case, base32, base64), and three tests
-ask whether it could be drawn evenly from that encoding's alphabet:
+a candidate `random`. Its encoding is inferred from its characters (hex and base36 in either case, base32, base64; digits alone are
+taken for numbers and never for keys), and three tests ask whether it could be drawn evenly from that encoding's alphabet:
 chi-squared uniformity of the symbols, the number of runs above and below the alphabet's middle, and the
 serial correlation of neighbours. Their p-values combine by Fisher's method into p_random.
 
-Two things make a candidate a secret. The battery does not reject randomness (p_random > ALPHA). And the
-candidate is not text: under the null that its symbols come from the corpus' own characters of that encoding, the
-uniformity statistic is expected to be far larger, and p_text is the chance of one as small as observed. Benjamini and
+Two things make a candidate a secret. The battery does not reject randomness (p_random > ALPHA). And the same battery, held against the
+text around it, rejects that the candidate is text: the null's symbols come from the corpus' own pairs of neighbouring characters, letters folded to
+the case of the alphabet. Under it the uniformity statistic is expected to be far larger; runs of one class of characters
+(capitals, small letters, digits, signs) are long, and changes between them few; and neighbours are correlated as in the corpus. The three p-values combine
+into p_text by weighted Bonferroni, which holds however they depend on each other. Benjamini and
 Hochberg's procedure at level FDR runs over p_text within each class of length, as a short string can reach small p-values
 less easily than a long one. p-values are rounded up to a grid of powers, so the
 procedure needs counts by class and grid step only: a few thousand rows for any input.
@@ -31,12 +33,16 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from evograph.llm.common import written
+from evograph.llm.common import span_sql, written
 
 BASE = ("assign", "access", "hex")
 ALPHA = 1e-4
 FDR = 0.01
 LEAST = 20
+#: Shares of the level that go to uniformity, changes of class, and correlation, when a candidate is held against text.
+SHARES = (0.5, 0.4, 0.1)
+#: So many of a text's neighbours differ in class at least, whatever the corpus: names with a number in them are text.
+LEAST_CHANGES = 0.02
 #: Steps of the grid of p-values for each power of ten, and the smallest power.
 STEPS, POWERS = 20, 60
 
@@ -82,8 +88,14 @@ def _normal_tail(z: float) -> float:
     return math.erfc(abs(z) / math.sqrt(2))
 
 
-def battery(token: str) -> tuple[str, int, float, float, float, float, float]:
-    """encoding, length, chi-squared statistic, its p, the runs' p, the serial correlation's p, and Fisher's combination."""
+def changes(token: str) -> int:
+    """How many neighbours differ in class: capitals, small letters, digits, signs."""
+    kinds = [1 if c.isdigit() else 2 if c.isupper() else 3 if c.islower() else 4 for c in token]
+    return sum(a != b for a, b in zip(kinds, kinds[1:], strict=False))
+
+
+def battery(token: str) -> tuple[str, int, float, float, float, float, float, float]:
+    """encoding, length, chi-squared statistic, its p, the runs' p, the serial correlation and its p, and Fisher's combination."""
     encoding = infer(token)
     place = {c: i for i, c in enumerate(ALPHABETS[encoding])}
     if encoding == "base64":
@@ -103,89 +115,129 @@ def battery(token: str) -> tuple[str, int, float, float, float, float, float]:
         p_runs = 2.0 ** (1 - n)
     d = x - x.mean()
     spread = float((d * d).sum())
-    p_serial = _normal_tail((float((d[1:] * d[:-1]).sum()) / spread + 1 / n) * math.sqrt(n)) if spread else 0.0
+    lag = float((d[1:] * d[:-1]).sum()) / spread + 1 / n if spread else 1.0
+    p_serial = _normal_tail(lag * math.sqrt(n)) if spread else 0.0
     logs = -2 * sum(math.log(max(p, 1e-300)) for p in (p_chi, p_runs, p_serial))
     half = logs / 2  # the tail of chi-squared with six degrees of freedom
-    return encoding, n, chi, p_chi, p_runs, p_serial, min(1.0, math.exp(-half) * (1 + half + half * half / 2)) if half < 700 else 0.0
+    return encoding, n, chi, p_chi, p_runs, lag, p_serial, min(1.0, math.exp(-half) * (1 + half + half * half / 2)) if half < 700 else 0.0
 
 
 _SPAN = "struct<start:int,rank:int,end:int,kind:string>"
-_FOUND = f"doc_id long, base array<{_SPAN}>, cands array<struct<start:int,end:int,encoding:string,n:int,chi:double,p_random:double>>, chars array<long>"
+_FOUND = f"doc_id long, base array<{_SPAN}>, cands array<struct<start:int,end:int,encoding:string,n:int,chi:double,changes:int,lag:double,p_random:double>>, pairs array<long>"
 _ARROW = pa.schema([
     ("doc_id", pa.int64()),
     ("base", pa.list_(pa.struct([("start", pa.int32()), ("rank", pa.int32()), ("end", pa.int32()), ("kind", pa.string())]))),
-    ("cands", pa.list_(pa.struct([("start", pa.int32()), ("end", pa.int32()), ("encoding", pa.string()), ("n", pa.int32()), ("chi", pa.float64()), ("p_random", pa.float64())]))),
-    ("chars", pa.list_(pa.int64())),
+    ("cands", pa.list_(pa.struct([("start", pa.int32()), ("end", pa.int32()), ("encoding", pa.string()), ("n", pa.int32()), ("chi", pa.float64()), ("changes", pa.int32()), ("lag", pa.float64()), ("p_random", pa.float64())]))),
+    ("pairs", pa.list_(pa.int64())),
 ])
 
 
 def _found(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """For each row its base spans and candidates; the first row of a batch also bears the batch's counts of characters up to 127."""
+    """For each row its base spans and candidates; after the last row of a task its counts of pairs of neighbouring characters up to 127."""
+    pairs, seen = np.zeros(1 << 16, np.int64), False
     for batch in batches:
         ids, texts = batch.column(0), batch.column(1).to_pylist()
         if not texts:
             continue
-        raw = batch.column(1).fill_null("").cast(pa.binary()).to_pylist()
-        counts = np.zeros(256, np.int64)
+        seen = True
+        joined = np.frombuffer(b"\n".join(batch.column(1).fill_null("").cast(pa.binary()).to_pylist()), np.uint8).astype(np.int32)
+        pairs += np.bincount(joined[:-1] << 8 | joined[1:], minlength=1 << 16)
         base, cands = [], []
-        for text, data in zip(texts, raw, strict=True):
+        for text in texts:
             text = text or ""
-            counts += np.bincount(np.frombuffer(data, np.uint8), minlength=256)
             spans = base_spans(text)
             base.append([dict(zip(("start", "rank", "end", "kind"), s, strict=True)) for s in spans])
             mine = []
             for m in _RUN.finditer(text):
                 if not any(s < m.end() and m.start() < e for s, _, e, _ in spans):
-                    encoding, n, chi, _, _, _, p = battery(m.group())
-                    mine.append({"start": m.start(), "end": m.end(), "encoding": encoding, "n": n, "chi": chi, "p_random": p})
+                    encoding, n, chi, _, _, lag, _, p = battery(m.group())
+                    mine.append({"start": m.start(), "end": m.end(), "encoding": encoding, "n": n, "chi": chi, "changes": changes(m.group().rstrip("=")), "lag": lag, "p_random": p})
             cands.append(mine)
-        chars = [counts[:128].tolist()] + [None] * (len(texts) - 1)
-        yield pa.RecordBatch.from_arrays([ids.cast(pa.int64()), *(pa.array(c, f.type) for c, f in zip((base, cands, chars), list(_ARROW)[1:], strict=True))], schema=_ARROW)
+        yield pa.RecordBatch.from_arrays([ids.cast(pa.int64()), *(pa.array(c, f.type) for c, f in zip((base, cands, [None] * len(texts)), list(_ARROW)[1:], strict=True))], schema=_ARROW)
+    if seen:
+        yield pa.RecordBatch.from_arrays([pa.array([v], f.type) for v, f in zip((None, None, None, pairs.reshape(256, 256)[:128, :128].ravel().tolist()), _ARROW, strict=True)], schema=_ARROW)
+
+
+def _places(encoding: str) -> np.ndarray:
+    """For each character up to 127 its place in the alphabet, or -1; letters count in either case unless the alphabet has both."""
+    alphabet, out = ALPHABETS[encoding], np.full(128, -1)
+    for i, c in enumerate(alphabet):
+        for x in (c,) if encoding == "base64" else (c.lower(), c.upper()):
+            out[ord(x)] = i
+    if encoding == "base64":
+        for c, i in (("+", 62), ("-", 62), ("/", 63), ("_", 63)):
+            out[ord(c)] = i
+    return out
 
 
-def background(found: DataFrame) -> dict[str, tuple[float, float, float]]:
-    """For each encoding, of the corpus' characters: what the mean and the variance of the statistic of n symbols are made of.
+_CLASSES = np.array([1 if chr(c).isdigit() else 2 if chr(c).isupper() else 3 if chr(c).islower() else 4 for c in range(128)])
 
-    With p the shares of the symbols and a = p - 1/k: mean = k(1 - sum p²) + n k sum a², variance = 4 n k² (sum p a² - (sum p a)²).
+
+def model(pairs: np.ndarray) -> dict[str, tuple[float, float, float, float, float]]:
+    """What text looks like in each encoding, from counts of pairs (128 by 128).
+
+    Of n symbols the uniformity statistic has the mean a + n b and the variance n c (and what even draws have, 2(k-1)), with shares p of the symbols and
+    e = p - 1/k: a = k(1 - sum p^2), b = k sum e^2, c = 4 k^2 (sum p e^2 - (sum p e)^2). Then the share of neighbours that differ in class, and
+    the correlation of neighbours' places.
     """
-    rows = found.where(F.col("chars").isNotNull()).select(F.posexplode("chars").alias("c", "n")).groupBy("c").agg(F.sum("n").alias("n")).collect()  # 128 rows
-    count = {chr(r["c"]): r["n"] for r in rows}
     out = {}
-    for name, alphabet in ALPHABETS.items():
-        k = SYMBOLS[name]
-        n = [float(count.get(c, 0)) + 1 for c in alphabet[:62]] + ([count.get("+", 0) + count.get("-", 0) + 1.0, count.get("/", 0) + count.get("_", 0) + 1.0] if name == "base64" else [])
-        p = [x / sum(n) for x in n]
-        a = [x - 1 / k for x in p]
-        out[name] = (k * (1 - sum(x * x for x in p)), k * sum(x * x for x in a), 4 * k * k * (sum(x * y * y for x, y in zip(p, a, strict=True)) - sum(x * y for x, y in zip(p, a, strict=True)) ** 2))
+    for name in ALPHABETS:
+        k, place = SYMBOLS[name], _places(name)
+        held = np.flatnonzero(place >= 0)
+        table = np.full((k, k), 1 / k)  # one pair of each symbol for a start
+        np.add.at(table, (place[held][:, None].repeat(len(held), 1), place[held][None, :].repeat(len(held), 0)), pairs[np.ix_(held, held)])
+        table /= table.sum()
+        p = (table.sum(0) + table.sum(1)) / 2
+        e = p - 1 / k
+        x = np.arange(k)
+        spread = float((p * x * x).sum() - (p * x).sum() ** 2)
+        lag = float((table * np.outer(x, x)).sum() - (table.sum(1) * x).sum() * (table.sum(0) * x).sum()) / max(spread, 1e-9)
+        inner = pairs[np.ix_(held, held)]
+        differ = inner[_CLASSES[held][:, None] != _CLASSES[held][None, :]].sum() / max(1, inner.sum())
+        out[name] = (k * (1 - float((p * p).sum())), k * float((e * e).sum()), 4 * k * k * (float((p * e * e).sum()) - float((p * e).sum()) ** 2), min(0.9, max(LEAST_CHANGES, float(differ))), max(-0.9, min(0.9, lag)))
     return out
 
 
-def decided(found: DataFrame, fdr: float = FDR) -> DataFrame:
-    """The candidates (doc_id, row, start, end, encoding, p_random, p_text) that are secrets. found: with a column row."""
-    model = background(found)
-    one = found.select("row", "doc_id", F.explode("cands").alias("c")).select("row", "doc_id", "c.*")
-    pick = lambda i: F.element_at(F.create_map(*(F.lit(x) for k, v in model.items() for x in (k, float(v[i])))), F.col("encoding"))
+def background(pairs: DataFrame) -> dict[str, tuple[float, float, float, float, float]]:
+    """The model of the whole corpus; 16,384 sums reach the driver."""
+    rows = pairs.select(F.posexplode("pairs").alias("c", "n")).groupBy("c").agg(F.sum("n").alias("n")).where("n > 0").collect()
+    count = np.zeros(128 * 128)
+    for r in rows:
+        count[r["c"]] = r["n"]
+    return model(count.reshape(128, 128))
+
+
+def decided(found: DataFrame, text: dict[str, tuple], fdr: float = FDR) -> DataFrame:
+    """The candidates (doc_id, row, start, end, encoding, p_random, p_text) that are secrets. found: with a column row; text: the model."""
+    one = found.select("row", "doc_id", F.explode("cands").alias("c")).select("row", "doc_id", "c.*").where("encoding <> 'decimal'")
+    pick = lambda i: F.element_at(F.create_map(*(F.lit(x) for k, v in text.items() for x in (k, float(v[i])))), F.col("encoding"))
     symbols = F.element_at(F.create_map(*(F.lit(x) for k, v in SYMBOLS.items() for x in (k, float(v)))), F.col("encoding"))
-    # The variance also has what even draws would have, 2(k-1).
-    z = (F.col("chi") - pick(0) - F.col("n") * pick(1)) / F.sqrt(F.col("n") * pick(2) + 2 * (symbols - 1))
-    # Log of the lower tail of the normal law, by its bound exp(-z²/2) / 2 below 0; a bound from above keeps the control.
-    log_p = F.when(z < 0, -(z * z) / 2 / math.log(10) - math.log10(2)).otherwise(0.0)
-    one = one.withColumn("_step", F.least(F.lit(STEPS * POWERS), F.floor(-log_p * STEPS)).cast("int")).withColumn("p_text", F.pow(F.lit(10.0), -F.col("_step") / STEPS))
-    one = one.withColumn("_class", F.least(F.lit(8), F.floor(F.log2(F.col("n") / LEAST) * 2)).cast("int"))
-    counts = one.groupBy("_class", "_step").count()
-    run = W.partitionBy("_class")
-    counts = counts.withColumns({"_rank": F.sum("count").over(run.orderBy(F.desc("_step"))), "_all": F.sum("count").over(run)})
-    passed = F.pow(F.lit(10.0), -F.col("_step") / STEPS) <= F.col("_rank") / F.col("_all") * fdr
-    limits = counts.where(passed).groupBy("_class").agg(F.min("_step").alias("_least"))  # nine rows at most
-    return one.join(F.broadcast(limits), "_class").where((F.col("_step") >= F.col("_least")) & (F.col("p_random") > ALPHA)).drop("_class", "_step", "_least")
+    n, steps = F.col("n"), F.col("n") - 1
+    # Natural logs of bounds from above, which keep the control: of the normal law's tails, and Chernoff's of the binomial law's.
+    z = (F.col("chi") - pick(0) - n * pick(1)) / F.sqrt(n * pick(2) + 2 * (symbols - 1))
+    even = F.when(z < 0, -(z * z) / 2 - math.log(2)).otherwise(0.0)
+    share, usual = F.least(F.col("changes") / steps, F.lit(1.0)), pick(3)
+    rest = F.when(share < 1, (1 - share) * F.log((1 - share) / (1 - usual))).otherwise(0.0)
+    often = F.when(share > usual, -steps * (share * F.log(share / usual) + rest)).otherwise(0.0)
+    apart = (F.col("lag") - pick(4)) * F.sqrt(n.cast("double"))
+    log_p = F.least(F.lit(0.0), *(x - math.log(w) for x, w in zip((even, often, -(apart * apart) / 2), SHARES, strict=True))) / math.log(10)
+    one = one.withColumn("step", F.least(F.lit(STEPS * POWERS), F.floor(-log_p * STEPS)).cast("int")).withColumn("p_text", F.pow(F.lit(10.0), -F.col("step") / STEPS))
+    one = one.withColumn("class", F.least(F.lit(8), F.floor(F.log2(n / LEAST) * 2)).cast("int"))
+    counts = one.groupBy("class", "step").count()
+    run = W.partitionBy("class")
+    counts = counts.withColumns({"rank": F.sum("count").over(run.orderBy(F.desc("step"))), "all": F.sum("count").over(run)})
+    passed = F.pow(F.lit(10.0), -F.col("step") / STEPS) <= F.col("rank") / F.col("all") * fdr
+    limits = counts.where(passed).groupBy("class").agg(F.min("step").alias("least"))  # nine rows at most
+    return one.join(F.broadcast(limits), "class").where((F.col("step") >= F.col("least")) & (F.col("p_random") > ALPHA)).drop("class", "step", "least")
 
 
 def spans(docs: DataFrame, fdr: float = FDR) -> DataFrame:
     """doc_id, spans: array of start, rank, end, kind."""
-    found = written(docs.select("doc_id", "text").mapInArrow(_found, _FOUND).withColumn("row", F.monotonically_increasing_id()), "secret-candidates")
+    every = written(docs.select("doc_id", "text").mapInArrow(_found, _FOUND).withColumn("row", F.monotonically_increasing_id()), "secret-candidates")
+    found, text = every.where("base IS NOT NULL"), background(every.where("pairs IS NOT NULL"))
     span = F.struct(F.col("start"), F.lit(len(BASE)).alias("rank"), F.col("end"), F.lit("random").alias("kind"))
-    more = decided(found, fdr).groupBy("row").agg(F.collect_list(span).alias("_more"))  # of one text each
-    both = F.sort_array(F.concat(F.coalesce("base", F.array().cast(f"array<{_SPAN}>")), F.coalesce("_more", F.array().cast(f"array<{_SPAN}>"))))
+    more = decided(found, text, fdr).groupBy("row").agg(F.collect_list(span).alias("_more"))  # of one text each
+    both = F.sort_array(F.concat(F.coalesce(F.col("base"), F.array().cast(f"array<{_SPAN}>")), F.coalesce("_more", F.array().cast(f"array<{_SPAN}>"))))
     return found.select("row", "doc_id", "base").join(more, "row", "left").select("doc_id", both.alias("spans"))
 
 
@@ -195,3 +247,13 @@ def digests(docs: DataFrame) -> DataFrame:
     count = lambda k: F.size(F.filter("spans", lambda c: c["kind"] == k)).cast("long").alias(f"n_{k}")
     base = F.filter("spans", lambda c: c["rank"] < len(BASE))
     return spans(docs).select("doc_id", *(count(k) for k in BASE), F.sha2(joined(base), 256).alias("base_sha256"), joined(F.col("spans")).alias("spans"))
+
+
+def oracle_base() -> str:
+    """The base columns in DuckDB's SQL. Letters of the keys are written in either case, as its engine's own folding goes beyond ASCII."""
+    either = lambda word: "".join(f"[{c.upper()}{c}]" if c.isalpha() else c for c in word)
+    keys = "|".join(either(w) for w in ("password", "passwd", "secret", "token")) + "|" + either("api") + "_?" + either("key")
+    start = rf"""(?:{keys})["']?\x20*[:=]\x20*["']?"""
+    head = start.replace("'", "''")
+    return span_sql({"assign": rf"{start}[A-Za-z0-9+/_.=-]+", "access": "AKIA[A-Z0-9]+", "hex": "[0-9a-f]+"},
+        {"assign": f"regexp_matches(x, '^{head}[A-Za-z0-9+/_.=-]{{8,}}$') AND length(regexp_extract(x, '^{head}([A-Za-z0-9+/_.=-]+)$', 1)) >= 8", "access": "length(x) >= 16", "hex": "length(x) >= 32"})
