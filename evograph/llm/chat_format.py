@@ -16,6 +16,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from evograph.llm.common import let, part, pieces, running
+
 # The template's control strings and its escapes.
 CONTROLS = r"</?s>|\[/?INST\]"
 ESCAPES = (("\\", "\\s"), ("<", "\\l"), ("[", "\\b"))
@@ -68,7 +70,7 @@ def conversations(rows: DataFrame) -> DataFrame:
 
 
 def formatted(rows: DataFrame) -> DataFrame:
-    """conv_id, turns, formatted, parsed (from formatted), loss_mask: lengths of stretches and whether they bear loss."""
+    """conv_id, turns, formatted, parsed (from formatted), loss_mask: lengths of stretches, whether they bear loss, and the level of their escapes."""
 
     def settled(t: Column) -> Column:
         raw = render_turn(t, 0)
@@ -80,19 +82,37 @@ def formatted(rows: DataFrame) -> DataFrame:
     df = df.withColumn("formatted", F.when(F.col("_ok"), F.col("_first")).otherwise(F.array_join(F.transform("turns", lambda t: render_turn(t, 1)), "")))
     df = df.withColumn("parsed", F.when(F.col("_ok"), F.col("_parsed")).otherwise(parse(F.col("formatted"))))
     tail = len("[/INST]</s>")
-    stretch = lambda n, loss: F.struct(n.alias("chars"), loss.alias("loss"))
+    stretch = lambda n, loss, level: F.struct(n.alias("chars"), loss.alias("loss"), level.alias("level"))
+    none = F.lit(None).cast("string")
     mask = F.flatten(F.transform("parsed", lambda p: F.array(
-        stretch(p["all"] + 4 - p["chars"] - tail, F.lit(False)), stretch(p["chars"], p["role"] == "assistant"), stretch(F.lit(tail), F.lit(False)))))
+        stretch(p["all"] + 4 - p["chars"] - tail, F.lit(False), none), stretch(p["chars"], p["role"] == "assistant", p["level"]), stretch(F.lit(tail), F.lit(False), none))))
     return df.select("conv_id", "turns", "formatted", "parsed", mask.alias("loss_mask"))
 
 
+def under_mask(rows: DataFrame) -> DataFrame:
+    """The formatted conversations with `loss_text`: what stands in `formatted` under the stretches of the mask that bear loss, unescaped as marked.
+
+    The parsed turns have no part in it. Stretches are cut from pieces of the string, so the work grows with its length.
+    """
+
+    def texts(b: Column) -> Column:
+        def one(m: Column, i: Column) -> Column:
+            end = F.get(b["upto"], i)
+            said = part(b["cut"], end - m["chars"], end)
+            return F.when(m["loss"], F.when(m["level"] == "1", unescape(said)).otherwise(said)).otherwise("")
+
+        return F.array_join(F.transform("loss_mask", one), "")
+
+    upto = running(F.transform("loss_mask", lambda m: m["chars"].cast("long")))
+    return formatted(rows).withColumn("loss_text", let(F.struct(upto.alias("upto"), pieces(F.col("formatted")).alias("cut")), texts))
+
+
 def digests(rows: DataFrame) -> DataFrame:
-    """What the contract asks for, all of it read back from the formatted string."""
+    """What the contract asks for, all of it read back from the formatted string: turns by the parser, loss by the mask."""
     said = F.array_join(F.transform("parsed", lambda p: F.concat(p["role"], F.lit("\n"), p["text"], F.lit("\n"))), "")
-    df = formatted(rows).select("conv_id", "formatted", F.size("parsed").cast("long").alias("n_turns"), F.sha2(said, 256).alias("turns_sha256"),
-        F.array_join(F.transform(F.filter("parsed", lambda p: p["role"] == "assistant"), lambda p: p["text"]), "").alias("_loss"))
-    return df.select("conv_id", "n_turns", "turns_sha256", F.length("_loss").cast("long").alias("loss_chars"),
-        F.sha2("_loss", 256).alias("loss_sha256"), F.length("formatted").cast("long").alias("formatted_chars"))
+    df = under_mask(rows).select("conv_id", "formatted", "loss_text", F.size("parsed").cast("long").alias("n_turns"), F.sha2(said, 256).alias("turns_sha256"))
+    return df.select("conv_id", "n_turns", "turns_sha256", F.length("loss_text").cast("long").alias("loss_chars"),
+        F.sha2("loss_text", 256).alias("loss_sha256"), F.length("formatted").cast("long").alias("formatted_chars"))
 
 
 def oracle() -> str:
