@@ -8,13 +8,13 @@ A shard holds documents in ascending key order. Its file is
     footer   counts, the places of index and filter, the width of an id, and a magic number
 
 The first key of a block is whole, so that a lookup asks the filter, searches the sparse index by halves and reads one
-block. Keys are nine bytes that sort as the ids do, null first. Rows with one id are records with one key, in the order of
-their text's ids.
+block. Keys are nine bytes that sort as the ids do, null first. Rows with one id are records with one key, in the order of a hash of
+their texts; many of them may fill several shards, so a lookup asks every shard whose range of keys holds the key.
 
 `write` deals the texts out by ranges of doc_id once, encodes them in the task that writes the shard and returns a manifest of
 the files that finished tasks wrote; a task that is run again writes another file and the manifest names one of them.
 `read` streams blocks. Null texts are empty and hold the end id alone. An empty table gives an empty manifest.
-Further columns are ignored. Memory of a task: one block, the keys of its shard and one Arrow batch of texts.
+Further columns are ignored. Memory of a task: one block, the keys of its shard and one Arrow batch of texts, also where a third of the rows have one id.
 """
 
 from __future__ import annotations
@@ -258,8 +258,9 @@ def write(docs: DataFrame, tokenizer: str, end_id: int, folder: str | None = Non
     """Write the shards; the manifest, kept in the shared folder. tokenizer: the path of its file on every machine."""
     folder = folder or new_folder(docs.sparkSession, "token-shards")
     own = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text"))
-    order = F.col("doc_id").asc_nulls_first()
-    dealt = own.repartitionByRange(shards, order) if shards else own.repartitionByRange(order)
+    # The hash divides the rows of one id among ranges, too.
+    order = F.col("doc_id").asc_nulls_first(), F.xxhash64("text")
+    dealt = own.repartitionByRange(shards, *order) if shards else own.repartitionByRange(*order)
 
     def one_shard(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
@@ -267,28 +268,19 @@ def write(docs: DataFrame, tokenizer: str, end_id: int, folder: str | None = Non
         enc, writer, out = encoder(tokenizer), None, None
         end = np.asarray([end_id], f"<u{enc.width}").tobytes()
         path = f"{folder}/shard-{TaskContext.get().partitionId():06d}-{uuid.uuid4().hex}.sst"
-        pending: list[tuple[bytes, bytes]] = []  # records with the key seen last
         for doc_id, ids in _encoded(batches, enc):
             if writer is None:
                 fs, place = pafs.FileSystem.from_uri(path)
                 fs.create_dir(place.rsplit("/", 1)[0], recursive=True)
                 out = fs.open_output_stream(place)
                 writer = ShardWriter(out, enc.width)
-            key = key_of(doc_id)
-            if pending and pending[0][0] != key:
-                for r in sorted(pending):
-                    writer.add(*r)
-                pending = []
-            pending.append((key, ids + end))
+            writer.add(key_of(doc_id), ids + end)
         if writer is not None:
-            for r in sorted(pending):
-                writer.add(*r)
             writer.close()
             out.close()
             yield pa.RecordBatch.from_pydict({"shard": pa.array([TaskContext.get().partitionId()], pa.int32()), "path": [path], "n_docs": [len(writer.keys)], "n_ids": [writer.n_ids]})
 
-    return written(dealt.sortWithinPartitions(order).mapInArrow(one_shard, MANIFEST), "token-manifest")
-
+    return written(dealt.sortWithinPartitions(*order).mapInArrow(one_shard, MANIFEST), "token-manifest")
 
 
 def read(manifest: DataFrame) -> DataFrame:
