@@ -28,9 +28,18 @@ def stats(df: DataFrame, doc: str = "doc_id") -> DataFrame:
     return df.groupBy("period").agg(F.count("*").alias("n_rows"), F.count_distinct(doc).alias("n_docs"))
 
 
+#: Periods are chosen by whoever models the archive; more than this many are a mistake.
+MOST_PERIODS = 10_000
+
+
 def as_of(times: DataFrame, bounds: DataFrame) -> DataFrame:
-    """The last period that starts at or before each time. times: time; bounds: period, start (a few rows, whatever the corpus)."""
-    array = F.array_sort(F.collect_list(F.struct("start", "period")))
-    spans = bounds.agg(array.alias("spans"))
-    last = F.try_element_at(F.filter("spans", lambda s: s["start"] <= F.col("time")), F.lit(-1))
-    return times.join(F.broadcast(spans)).select("time", last["period"].alias("period"))
+    """The last period that starts at or before each time. times: time; bounds: period, start (at most MOST_PERIODS rows).
+
+    The bounds become an array in the plan: no join, and times are not moved.
+    """
+    rows = bounds.select("start", "period").limit(MOST_PERIODS + 1).collect()
+    if len(rows) > MOST_PERIODS:
+        raise ValueError(f"there are more than {MOST_PERIODS} periods")
+    spans = F.array(*(F.struct(F.lit(r["start"]).alias("start"), F.lit(r["period"]).alias("period")) for r in sorted(rows)))
+    last = F.try_element_at(F.filter(spans, lambda s: s["start"] <= F.col("time")), F.lit(-1)) if rows else None
+    return times.select("time", last["period"].alias("period") if rows else F.lit(None).cast(bounds.schema["period"].dataType).alias("period"))

@@ -11,6 +11,10 @@ from evograph.operators.topics import period_of
 DIGITS = 6
 
 
+#: Which pairs of topics: of neighbouring periods, of all periods in order, of the same period, or those of a table t1, t2.
+Scope = str | DataFrame
+
+
 def _sides(weights: DataFrame, scope: str) -> tuple[DataFrame, DataFrame, Column]:
     a = weights.select(F.col("topic_id").alias("t1"), period_of(F.col("topic_id")).alias("p1"), "term", F.col("weight").alias("w1"))
     b = weights.select(F.col("topic_id").alias("t2"), period_of(F.col("topic_id")).alias("p2"), "term", F.col("weight").alias("w2"))
@@ -18,29 +22,34 @@ def _sides(weights: DataFrame, scope: str) -> tuple[DataFrame, DataFrame, Column
     return a, b, within.get(scope, F.col("p2") - F.col("p1") == 1)
 
 
-def _met(weights: DataFrame, scope: str) -> DataFrame:
+def _met(weights: DataFrame, scope: Scope) -> DataFrame:
+    """A row for each pair of topics and term that they share."""
+    if isinstance(scope, DataFrame):
+        a, b, _ = _sides(weights, "all")
+        return scope.select("t1", "t2").join(a, "t1").join(b, ["t2", "term"])
     a, b, within = _sides(weights, scope)
+    # The later topic's period is part of the key, so that a frequent term is dealt out by period, too.
     if scope == "all":
-        return a.join(b, "term").where(within)
-    # The period is part of the key, so that a frequent term is dealt out by period, too.
-    gap = 0 if scope == "same" else 1
-    met = a.withColumn("_k", F.col("p1") + gap).join(b.withColumn("_k", F.col("p2")), ["term", "_k"])
-    return met.where(within)
+        last = b.agg(F.max("p2")).first()[0] or 0
+        a = a.where(F.col("p1") < last).withColumn("_k", F.explode(F.sequence(F.col("p1") + 1, F.lit(last))))
+    else:
+        a = a.withColumn("_k", F.col("p1") + (0 if scope == "same" else 1))
+    return a.join(b.withColumn("_k", F.col("p2")), ["term", "_k"]).where(within)
 
 
 def norms(weights: DataFrame) -> DataFrame:
     return weights.groupBy("topic_id").agg(F.sqrt(F.sum(F.col("weight") * F.col("weight"))).alias("norm"))
 
 
-def cosine(weights: DataFrame, scope: str = "adjacent") -> DataFrame:
-    """t1, t2, sim; scope: adjacent periods, all pairs of periods in order, or pairs within the same period."""
+def cosine(weights: DataFrame, scope: Scope = "adjacent") -> DataFrame:
+    """t1, t2, sim; scope: adjacent periods, all pairs of periods in order, pairs within the same period, or a table of pairs."""
     dot = _met(weights, scope).groupBy("t1", "t2").agg(F.sum(F.col("w1") * F.col("w2")).alias("dot"))
     n = norms(weights)
     out = dot.join(n.select(F.col("topic_id").alias("t1"), F.col("norm").alias("n1")), "t1").join(n.select(F.col("topic_id").alias("t2"), F.col("norm").alias("n2")), "t2")
     return out.select("t1", "t2", F.round(F.col("dot") / (F.col("n1") * F.col("n2")), DIGITS).alias("sim"))
 
 
-def jaccard(weights: DataFrame, scope: str = "adjacent") -> DataFrame:
+def jaccard(weights: DataFrame, scope: Scope = "adjacent") -> DataFrame:
     """Shared terms over all terms of both."""
     shared = _met(weights, scope).groupBy("t1", "t2").agg(F.count("*").alias("c"))
     n = weights.groupBy("topic_id").agg(F.count("*").alias("n"))
@@ -48,7 +57,15 @@ def jaccard(weights: DataFrame, scope: str = "adjacent") -> DataFrame:
     return out.select("t1", "t2", F.round(F.col("c") / (F.col("n1") + F.col("n2") - F.col("c")), DIGITS).alias("sim"))
 
 
-def bhattacharyya(weights: DataFrame, scope: str = "adjacent") -> DataFrame:
+def weighted_jaccard(weights: DataFrame, scope: Scope = "adjacent") -> DataFrame:
+    """The sum of the smaller weights over the sum of the larger ones, of weights as shares of their topic."""
+    total = weights.groupBy("topic_id").agg(F.sum("weight").alias("_all"))
+    share = weights.join(total, "topic_id").select("topic_id", "term", (F.col("weight") / F.col("_all")).alias("weight"))
+    least = _met(share, scope).groupBy("t1", "t2").agg(F.sum(F.least("w1", "w2")).alias("s"))
+    return least.select("t1", "t2", F.round(F.col("s") / (2 - F.col("s")), DIGITS).alias("sim"))
+
+
+def bhattacharyya(weights: DataFrame, scope: Scope = "adjacent") -> DataFrame:
     """Sum of the geometric means of the two distributions' shares."""
     share = F.col("weight") / F.sum("weight").over(W.partitionBy("topic_id"))
     dot = _met(weights.withColumn("weight", share), scope).groupBy("t1", "t2").agg(F.sum(F.sqrt(F.col("w1") * F.col("w2"))).alias("s"))

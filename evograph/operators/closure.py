@@ -14,7 +14,7 @@ from pyspark.sql import functions as F
 
 from evograph.operators.align import cut
 from evograph.operators.topics import period_of
-from evograph.sources.shared import kept
+from evograph.sources.shared import counted, kept
 
 
 @dataclass
@@ -60,8 +60,7 @@ def _grow(algorithm: str, beta: float, known: DataFrame, frontier: DataFrame, st
         began = monotonic()
         found = _followed(frontier, steps, join)
         # Without pruning, pairs that are known are found and carried again.
-        fresh = kept(found.join(known, ["t1", "t2"], "left_anti") if prune else found, "closure-frontier")
-        n = fresh.count()
+        fresh, n = counted(found.join(known, ["t1", "t2"], "left_anti") if prune else found, "closure-frontier")
         log.add(algorithm, beta, turn, n, began)
         if not n:
             return known
@@ -94,8 +93,7 @@ def incremental(graph: DataFrame, betas: list[float], log: JoinLog | None = None
             known = _grow(name, betas[i], band, band, band, log, join, prune)
         else:
             began = monotonic()
-            steps = kept(band.unionByName(_followed(band, old, join)).distinct(), "closure-steps")
-            n = steps.count()
+            steps, n = counted(band.unionByName(_followed(band, old, join)).distinct(), "closure-steps")
             log.add(name, betas[i], 0, n, began)
             start = old.unionByName(steps).distinct()
             known = _grow(name, betas[i], start, start, steps, log, join, prune) if n else old
@@ -108,13 +106,12 @@ def incremental(graph: DataFrame, betas: list[float], log: JoinLog | None = None
 def doubling(graph: DataFrame, beta: float, log: JoinLog | None = None) -> DataFrame:
     """One threshold by joining the closure with itself: paths double in length each round. t1, t2, d."""
     log = log if log is not None else JoinLog()
-    known = kept(cut(graph, beta).select("t1", "t2"), "closure-edges")
-    n, turn = known.count(), 0
+    known, n = counted(cut(graph, beta).select("t1", "t2"), "closure-edges")
+    turn = 0
     while True:
         turn += 1
         began = monotonic()
-        after = kept(known.unionByName(_followed(known, known)).distinct(), "closure-known")
-        m = after.count()
+        after, m = counted(known.unionByName(_followed(known, known)).distinct(), "closure-known")
         log.add("doubling", beta, turn, m - n, began)
         if m == n:
             return _distance(after)

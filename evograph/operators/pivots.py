@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 
 from evograph.operators.align import cut_all
 from evograph.operators.topics import period_of
-from evograph.sources.shared import kept
+from evograph.sources.shared import forget, kept
 
 
 def future_levels(closed: DataFrame, graph: DataFrame, sim: DataFrame) -> DataFrame:
@@ -80,9 +80,11 @@ def components(graph: DataFrame, beta: float) -> DataFrame:
     while True:
         near = both.join(labels, both["b"] == labels["topic_id"]).groupBy(F.col("a").alias("topic_id")).agg(F.min("component").alias("near"))
         after = kept(labels.join(near, "topic_id").select("topic_id", F.col("component").alias("was"), F.least("component", "near").alias("component")), "component-labels")
+        forget(labels)
         if after.where("was <> component").isEmpty():
+            forget(both)
             return after.drop("was")
-        labels = after.drop("was")
+        labels = after
 
 
 def path_topics(edges: DataFrame, side: str, include_pivot: bool = False) -> DataFrame:

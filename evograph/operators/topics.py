@@ -4,6 +4,8 @@ from __future__ import annotations
 
 from concurrent.futures import ThreadPoolExecutor
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
@@ -46,26 +48,81 @@ def labelled(weights: DataFrame, k: int = 10) -> DataFrame:
 def lda(terms: DataFrame, vocab: DataFrame, k: int, max_iter: int = 10, seed: int = 1, optimizer: str = "online", top: int = 30, parallel: int = 4) -> DataFrame:
     """LDA of each period, several periods at a time. terms: doc_id, period, term, tf. topic_id, term, weight of the heaviest terms.
 
-    The vocabulary is on the driver, as its models are; its size times k is what has to fit there.
+    A period's model is over those terms of the vocabulary that its documents hold: the others would gain nothing but their prior. These terms are on
+    the driver, as MLlib's models are; their number times k is what has to fit there, whatever the number of documents.
     """
     from pyspark.ml.clustering import LDA
     from pyspark.ml.feature import CountVectorizerModel
 
-    words = [r["term"] for r in vocab.orderBy("term").collect()]
-    model = CountVectorizerModel.from_vocabulary(words, inputCol="words", outputCol="features")
-    docs = terms.groupBy("doc_id", "period").agg(F.flatten(F.collect_list(F.array_repeat(F.col("term"), F.col("tf").cast("int")))).alias("words"))
-    vectors = model.transform(docs).select("period", "features").persist()
-    periods = sorted(r["period"] for r in vectors.select("period").distinct().collect())
+    known = terms.join(vocab.select("term"), "term", "left_semi")
+    docs = known.groupBy("doc_id", "period").agg(F.flatten(F.collect_list(F.array_repeat(F.col("term"), F.col("tf").cast("int")))).alias("words")).persist()
+    periods = sorted(r["period"] for r in docs.select("period").distinct().collect())
     spark = terms.sparkSession
 
-    def one(period: int) -> DataFrame:
-        fitted = LDA(k=k, maxIter=max_iter, seed=seed, optimizer=optimizer).fit(vectors.where(F.col("period") == period))
+    def one(period: int) -> list[tuple]:
+        own = docs.where(F.col("period") == period)
+        words = sorted(r["term"] for r in own.select(F.explode(F.array_distinct("words")).alias("term")).distinct().collect())
+        vectors = CountVectorizerModel.from_vocabulary(words, inputCol="words", outputCol="features").transform(own).select("features").persist()
+        fitted = LDA(k=k, maxIter=max_iter, seed=seed, optimizer=optimizer).fit(vectors)
         found = fitted.describeTopics(top)
         pairs = F.arrays_zip(F.col("termIndices").alias("i"), F.col("termWeights").alias("w"))
-        rows = found.select(topic_id(F.lit(period), F.col("topic")).alias("topic_id"), F.explode(pairs).alias("p"))
-        return [(r["topic_id"], words[r["p"]["i"]], float(r["p"]["w"])) for r in rows.collect()]  # k times top rows
+        rows = found.select(topic_id(F.lit(period), F.col("topic")).alias("topic_id"), F.explode(pairs).alias("p")).collect()  # k times top rows
+        vectors.unpersist()
+        return [(r["topic_id"], words[r["p"]["i"]], float(r["p"]["w"])) for r in rows]
 
     with ThreadPoolExecutor(parallel) as pool:
         rows = [r for part in pool.map(one, periods) for r in part]
-    vectors.unpersist()
+    docs.unpersist()
     return spark.createDataFrame(rows, "topic_id long, term string, weight double")
+
+
+#: Term counts of a period that one task may hold.
+LOCAL_ROWS = 5_000_000
+
+
+def _digamma(x: np.ndarray) -> np.ndarray:
+    """For x > 0: six steps up by the recurrence, then the asymptotic series."""
+    out = np.zeros_like(x)
+    for _ in range(6):
+        out -= 1 / x
+        x = x + 1
+    y = 1 / (x * x)
+    return out + np.log(x) - 0.5 / x - y * (1 / 12 - y * (1 / 120 - y / 252))
+
+
+def _variational(doc: np.ndarray, word: np.ndarray, count: np.ndarray, k: int, rounds: int, seed: int) -> np.ndarray:
+    """Topics (k by words, rows sum to 1) of term counts, by batch variational Bayes. Sums over counts go topic by topic, so memory is that of the counts."""
+    rng, prior = np.random.default_rng(seed), 1.0 / k
+    n_docs, n_words = int(doc.max()) + 1, int(word.max()) + 1
+    of_word = rng.gamma(100.0, 0.01, (k, n_words))
+    of_doc = np.ones((n_docs, k))
+    for _ in range(rounds):
+        beta = np.exp(_digamma(of_word) - _digamma(of_word.sum(1, keepdims=True)))
+        for _ in range(4):
+            theta = np.exp(_digamma(of_doc) - _digamma(of_doc.sum(1, keepdims=True)))
+            share = count / (sum(theta[doc, t] * beta[t, word] for t in range(k)) + 1e-100)
+            of_doc = prior + theta * np.stack([np.bincount(doc, share * beta[t, word], n_docs) for t in range(k)], 1)
+        of_word = prior + beta * np.stack([np.bincount(word, share * theta[doc, t], n_words) for t in range(k)])
+    return of_word / of_word.sum(1, keepdims=True)
+
+
+def lda_local(terms: DataFrame, k: int, rounds: int = 20, seed: int = 1, top: int = 30) -> DataFrame:
+    """LDA with each period in one task: for archives of many periods that are small, where MLlib would run hundreds of jobs for each.
+
+    terms: doc_id, period, term, tf. The size of periods is checked first; larger ones are a matter for `lda`.
+    """
+    most = terms.groupBy("period").count().agg(F.max("count")).first()[0] or 0
+    if most > LOCAL_ROWS:
+        raise ValueError(f"a period has {most} term counts; {LOCAL_ROWS} fit a task")
+
+    def fit(table: pa.Table) -> pa.Table:
+        words, word = np.unique(np.asarray(table.column("term").to_pylist(), object), return_inverse=True)
+        _, doc = np.unique(table.column("doc_id").to_numpy(), return_inverse=True)
+        share = _variational(doc, word, table.column("tf").to_numpy().astype(float), k, rounds, seed)
+        best = np.argsort(-share, axis=1, kind="stable")[:, :top]
+        base = table.column("period")[0].as_py() << PERIOD_BITS
+        return pa.table({"topic_id": np.repeat(base + np.arange(k), best.shape[1]), "term": pa.array(words[best.ravel()].tolist(), pa.string()), "weight": np.take_along_axis(share, best, 1).ravel()})
+
+    # Rows of a period arrive in any order; sorted ones make reruns agree.
+    own = terms.select("doc_id", "period", "term", "tf").repartition("period").sortWithinPartitions("period", "doc_id", "term")
+    return own.groupBy("period").applyInArrow(fit, "topic_id long, term string, weight double")

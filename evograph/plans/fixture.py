@@ -16,6 +16,8 @@ from evograph.sources.shared import kept
 BETAS = align.grid(20, 80, 10)
 START, LENGTH, STEP, COUNT = 1998, 3, 2, 10
 TOP_TERMS, TOP_LABELS = 30, 10
+LEAST_BIGRAM, LEAST_NPMI = 10, 0.3
+LDA_TOPICS = 10
 
 
 class TopicGraph:
@@ -41,9 +43,17 @@ class TopicGraph:
     def n_docs(self) -> int:
         return self.docs.count()
 
+    @cached_property
+    def tokens(self) -> DataFrame:
+        return kept(text.prepared(self.docs), "tokens")
+
+    @cached_property
+    def bigrams(self) -> DataFrame:
+        return kept(text.collocations(self.tokens, LEAST_BIGRAM, LEAST_NPMI), "bigrams")
+
     @cached_property
     def terms(self) -> DataFrame:
-        return kept(text.doc_terms(self.docs), "doc-terms")
+        return kept(text.doc_terms(self.tokens, kept=self.bigrams), "doc-terms")
 
     @cached_property
     def vocab(self) -> DataFrame:
@@ -58,6 +68,11 @@ class TopicGraph:
     def weights(self) -> DataFrame:
         return kept(topics.grouped(self.period_terms, F.substring("source", 4, 9).cast("long"), TOP_TERMS), "topics")
 
+    @cached_property
+    def lda_weights(self) -> DataFrame:
+        """LDA_TOPICS topics of each period, over the whole vocabulary."""
+        return kept(topics.lda(self.period_terms.select("doc_id", "period", "term", "tf"), self.vocab, k=LDA_TOPICS, max_iter=5), "lda-topics")
+
     @cached_property
     def topics(self) -> DataFrame:
         return self.weights.select("topic_id").distinct()
@@ -68,11 +83,17 @@ class TopicGraph:
 
     @cached_property
     def sim(self) -> DataFrame:
+        """Of all pairs of periods: what the queries about similarities show. The pivots take `reached_sim`."""
         return kept(align.cosine(self.weights, "all"), "sim")
 
     @cached_property
     def graph(self) -> DataFrame:
-        return kept(align.evolution_graph(self.sim), "graph")
+        return kept(align.evolution_graph(align.cosine(self.weights)), "graph")
+
+    @cached_property
+    def reached_sim(self) -> DataFrame:
+        """Of the pairs that the graph connects."""
+        return kept(align.cosine(self.weights, self.closed.select("t1", "t2")), "reached-sim")
 
     @cached_property
     def closed(self) -> DataFrame:
@@ -80,11 +101,11 @@ class TopicGraph:
 
     @cached_property
     def future_levels(self) -> DataFrame:
-        return kept(pivots.future_levels(self.closed, self.graph, self.sim), "future-levels")
+        return kept(pivots.future_levels(self.closed, self.graph, self.reached_sim), "future-levels")
 
     @cached_property
     def past_levels(self) -> DataFrame:
-        return kept(pivots.past_levels(self.closed, self.graph, self.sim), "past-levels")
+        return kept(pivots.past_levels(self.closed, self.graph, self.reached_sim), "past-levels")
 
     @cached_property
     def future(self) -> DataFrame:

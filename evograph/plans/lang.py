@@ -1,8 +1,8 @@
 """The filter language over pivots: an expression tree, its textual form, its compilation, and how it moves with the threshold.
 
 `Contains("data").Emerge("graph").Past.Live(">=", 3)` as text is a chain of filters, all of which must hold. `Future` and `Past` set the
-side that following measures refer to (future at first). `Minus(F)` holds where F does not, `Union(F)` where what stands before it
-or F does, `Path(F)` where some topic of the pivot's current side satisfies F at the same threshold; inside, the side is future again.
+side that what follows refers to (future at first), within `Minus(F)` and `Union(F)`, too. `Minus(F)` holds where F does not, `Union(F)` where what stands
+before it or F does, `Path(F)` where some topic of the pivot's current side satisfies F at the same threshold; inside, the side is future again.
 
 An empty side has liveliness 0 and no other measures; an atom on a missing measure is false, and so Minus of it is true.
 """
@@ -16,6 +16,8 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from evograph.sources.shared import forget, kept
+
 MEASURES = {"Live": "live", "Revol": "revol", "Pevol": "pevol_edge", "Split": "split", "Conv": "conv"}
 CLASSES = {"Emerge": "emerging", "Decay": "decaying", "Stable": "stable", "Specific": "specific"}
 OPERATORS = {"=": "=", "==": "=", "<=": "<=", ">=": ">=", "<": "<", ">": ">"}
@@ -106,14 +108,14 @@ def parse(text: str) -> Expr:
         kind = m.lastgroup
         tokens.append(("text" if kind == "quote" else kind, m[kind]))
         at = m.end()
-    expr, rest = _chain(tokens)
+    expr, rest = _chain(tokens, "future")
     if rest:
         raise ValueError(f"{rest[0][1]!r} is left over")
     return expr
 
 
-def _chain(tokens: list) -> tuple[Expr, list]:
-    found, side = None, "future"
+def _chain(tokens: list, side: str) -> tuple[Expr, list]:
+    found = None
     while tokens and tokens[0][0] == "name":
         name, tokens = tokens[0][1], tokens[1:]
         if name in ("Future", "Past"):
@@ -123,7 +125,7 @@ def _chain(tokens: list) -> tuple[Expr, list]:
                 raise ValueError(f"{name} needs arguments")
             tokens = tokens[1:]
             if name in ("Minus", "Union", "Path"):
-                inner, tokens = _chain(tokens)
+                inner, tokens = _chain(tokens, "future" if name == "Path" else side)
                 if name == "Union" and found is None:
                     raise ValueError("Union needs something before it")
                 found = Or(found, inner) if name == "Union" else _both(found, Not(inner) if name == "Minus" else Path(inner, side))
@@ -185,7 +187,7 @@ def by_example(form: dict) -> Expr:
 
 # --- how truth moves with the threshold --------------------------------------------------------------------------------
 
-STATIC, MONO, ANTI, NONE = "static", "mono", "anti", "none"
+STATIC, MONO, ANTI, NONE = KINDS = ("static", "mono", "anti", "none")
 
 
 def combine(a: str, b: str) -> str:
@@ -195,6 +197,19 @@ def combine(a: str, b: str) -> str:
     return a if a == b else NONE
 
 
+# The published kinds of a conjunction, a disjunction and (of the first) a negation. It differs from the sound ones.
+PUBLISHED = {
+    (MONO, MONO): (MONO, MONO, ANTI), (MONO, ANTI): (NONE, STATIC, ANTI), (MONO, NONE): (NONE, MONO, ANTI), (MONO, STATIC): (MONO, STATIC, ANTI),
+    (ANTI, ANTI): (ANTI, ANTI, MONO), (ANTI, NONE): (NONE, ANTI, MONO), (ANTI, STATIC): (ANTI, ANTI, MONO),
+    (NONE, NONE): (NONE, NONE, NONE), (NONE, STATIC): (NONE, STATIC, NONE),
+}
+
+
+def published(a: str, b: str) -> tuple[str, str]:
+    """The published kinds of a and b joined by AND and by OR, for comparison only."""
+    return (PUBLISHED.get((a, b)) or PUBLISHED.get((b, a)) or (STATIC, STATIC, STATIC))[:2]
+
+
 def kind(e: Expr) -> str:
     """mono: once true, true at every higher threshold; anti: at every lower one; static: the same at all."""
     if isinstance(e, Period) or isinstance(e, Contains) and e.scope == "own":
@@ -314,12 +329,33 @@ class Query:
         goal = goal.select(F.col("pivot").alias("_g"), "beta_idx")
         return self.closed.join(goal, self.closed[other] == goal["_g"]).where(F.col("w") >= beta).select(F.col(own).alias("pivot"), "beta_idx").distinct()
 
-    def boundary(self, e: Expr) -> DataFrame:
-        """pivot, bound: for an anti-monotonic expression the highest threshold at which it holds, for a monotonic one the lowest."""
+    def boundary(self, e: Expr, probed: list[int] | None = None) -> DataFrame:
+        """pivot, bound: for an anti-monotonic expression the highest threshold at which it holds, for a monotonic one the lowest.
+
+        Each pivot's thresholds are searched by halves, all pivots at once: a round evaluates the expression on one row of each pivot that is still
+        open, so b thresholds cost log2(b + 1) rows of a pivot and not b. probed: gets the number of rows of each round.
+        """
         k = kind(e)
         if k not in (MONO, ANTI):
             raise ValueError(f"the expression is {k}")
-        return self.run(e).groupBy("pivot").agg((F.max if k == ANTI else F.min)("beta_idx").alias("bound"))
+        # anti: what is true lies from the lowest threshold up to the bound, which is in (low, high]; mono: from the bound on, which is in [low, high).
+        ends = self.pivots.groupBy("pivot").agg(F.min("beta_idx").alias("first"), F.max("beta_idx").alias("last"))
+        low, high = ("first", "last") if k == MONO else (F.col("first") - 1, F.col("last"))
+        state = kept(ends.select("pivot", "first", "last", F.col(low).alias("low") if k == MONO else low.alias("low"), (F.col("last") + 1 if k == MONO else high).alias("high")), "boundary")
+        mid = F.floor((F.col("low") + F.col("high") + (1 if k == ANTI else 0)) / 2).cast("int")
+        for _ in range(len(self.betas).bit_length()):
+            asked = state.where("low < high").select("pivot", mid.alias("beta_idx"))
+            true = self._rows(e, self.pivots.join(asked, ["pivot", "beta_idx"], "left_semi")).select("pivot", F.lit(True).alias("true"))
+            if probed is not None:
+                probed.append(asked.count())
+            both = state.join(true, "pivot", "left").withColumns({"mid": mid, "true": F.coalesce("true", F.lit(False)), "open": F.col("low") < F.col("high")})
+            at, after, before = F.col("mid"), F.col("mid") + 1, F.col("mid") - 1
+            up, down = (F.col("true"), ~F.col("true")) if k == ANTI else (~F.col("true"), F.col("true"))
+            further = kept(both.select("pivot", "first", "last", F.when(F.col("open") & up, at if k == ANTI else after).otherwise(F.col("low")).alias("low"),
+                F.when(F.col("open") & down, before if k == ANTI else at).otherwise(F.col("high")).alias("high")), "boundary")
+            forget(state)
+            state = further
+        return state.where(F.col("low").between(F.col("first"), F.col("last"))).select("pivot", F.col("low").alias("bound"))
 
 
 def pivot_table(topics: DataFrame, labels: DataFrame, classes: DataFrame, future: DataFrame, past: DataFrame, scopes: tuple[DataFrame, DataFrame] | None = None) -> DataFrame:

@@ -5,14 +5,27 @@ from __future__ import annotations
 
 import re
 
-from evograph.plans.fixture import BETAS
+from evograph.functions import text
+from evograph.plans.fixture import BETAS, LEAST_BIGRAM, LEAST_NPMI
 
 _BETAS = ", ".join(f"({i}, {b}::DOUBLE)" for i, b in enumerate(BETAS))
 
 DOCS = "d AS MATERIALIZED (SELECT doc_id, text, lang, source, CAST(1998 + (doc_id + doc_id // 20) % 20 AS INTEGER) AS pub_year FROM documents)"
 
-CHAIN = f"""WITH RECURSIVE {DOCS},
-tok AS (SELECT doc_id, pub_year, source, unnest(regexp_extract_all(lower(text), '[a-zà-ÿ]{{3,}}')) AS term FROM d),
+_ALL_STOPS = ", ".join(f"'{w}'" for w in text.ALL_STOP_WORDS)
+_STEMMED = " ".join(f"WHEN lang = '{k}' THEN list_transform(raw, lambda t: regexp_replace(t, '^(.{{{text.LEAST_STEM},}}?)(?:{'|'.join(v)})$', '\\1'))" for k, v in text.ENDINGS.items())
+
+PREPARED = f"""{DOCS},
+tk AS MATERIALIZED (SELECT doc_id, pub_year, source, lang, list_filter(regexp_extract_all(lower(text), '[a-zà-ÿ]{{3,}}'), lambda t: t NOT IN ({_ALL_STOPS})) AS raw FROM d),
+st AS MATERIALIZED (SELECT doc_id, pub_year, source, CASE {_STEMMED} ELSE raw END AS w FROM tk),
+uni AS MATERIALIZED (SELECT term, count(*) AS n FROM (SELECT unnest(w) AS term FROM st) GROUP BY 1),
+nbr AS MATERIALIZED (SELECT doc_id, pub_year, source, w[i] AS a, w[i + 1] AS b FROM st, unnest(range(1, len(w))) AS r(i)),
+col AS MATERIALIZED (SELECT a || '_' || b AS bigram, n, round(ln(share / ((na / (SELECT sum(n) FROM uni)) * (nb / (SELECT sum(n) FROM uni)))) / -ln(share), 6) AS npmi FROM
+    (SELECT a, b, p.n, x.n AS na, y.n AS nb, p.n / (SELECT count(*) FROM nbr) AS share FROM (SELECT a, b, count(*) AS n FROM nbr GROUP BY ALL HAVING count(*) >= {LEAST_BIGRAM}) p JOIN uni x ON x.term = a JOIN uni y ON y.term = b)),
+colloc AS MATERIALIZED (SELECT * FROM col WHERE npmi >= {LEAST_NPMI})"""
+
+CHAIN = f"""WITH RECURSIVE {PREPARED},
+tok AS (SELECT doc_id, pub_year, source, unnest(w) AS term FROM st UNION ALL SELECT doc_id, pub_year, source, a || '_' || b FROM nbr SEMI JOIN colloc ON colloc.bigram = a || '_' || b),
 dt AS MATERIALIZED (SELECT doc_id, pub_year, source, term, count(*) AS tf FROM tok GROUP BY ALL),
 vocab AS MATERIALIZED (SELECT term, count(*) AS df, sum(tf)::BIGINT AS cf FROM dt GROUP BY term HAVING count(*) >= 4 AND count(*) <= 0.25 * (SELECT count(*) FROM documents)),
 pt AS (SELECT period::INTEGER AS period, dt.* FROM dt SEMI JOIN vocab USING (term) JOIN range(10) AS r(period) ON pub_year >= 1998 + 2 * period AND pub_year < 2001 + 2 * period),
@@ -71,6 +84,16 @@ def docs(tail: str) -> str:
     return f"WITH {DOCS}\n{tail}"
 
 
+def prepared(tail: str) -> str:
+    return f"WITH {PREPARED}\n{tail}"
+
+
+def values(rows: list[tuple], columns: str) -> str:
+    """Literal rows."""
+    show = lambda x: f"'{x}'" if isinstance(x, str) else str(x).lower() if isinstance(x, bool) else str(x)
+    return f"SELECT * FROM (VALUES {', '.join('(' + ', '.join(map(show, r)) + ')' for r in rows)}) AS t({columns})"
+
+
 def chain(tail: str) -> str:
     return _named(f"{CHAIN}\n{tail}")
 

@@ -11,6 +11,7 @@ from pyspark.sql import functions as F
 from evograph.functions import periods, text
 from evograph.operators import align, closure, labels, metrics, pivots, topics
 from evograph.plans import lang
+from evograph.schemas import GRAPH, require
 from evograph.sources.shared import kept
 
 
@@ -53,19 +54,29 @@ def by_lda(k: int, max_iter: int = 10, seed: int = 1) -> Callable[[DataFrame], D
     return lambda terms: topics.lda(terms, terms.select("term").distinct(), k, max_iter, seed)
 
 
+def by_local_lda(k: int, rounds: int = 20, seed: int = 1) -> Callable[[DataFrame], DataFrame]:
+    """LDA with k topics for each period, a period in a task."""
+    return lambda terms: topics.lda_local(terms, k, rounds, seed)
+
+
 def generate(corpus: DataFrame, spec: PeriodSpec, betas: list[float], model: Callable[[DataFrame], DataFrame], similarity: Callable[..., DataFrame] = align.cosine,
-             label_k: int = 10, min_df: int = 4, max_share: float = 0.25, keep: tuple[str, ...] = ("source",)) -> Archive:
+             label_k: int = 10, min_df: int = 4, max_share: float = 0.25, keep: tuple[str, ...] = ("source",), lang: str | None = None,
+             least_bigram: int = 10, min_npmi: float = 0.3) -> Archive:
     """corpus: doc_id, text, the time column and those to keep for the model. Any model of terms by period and any similarity of weights fit in.
 
-    Similarities to the pivot are taken for reachable pairs only as far as the similarity table holds them; a missing pair counts as 0.
+    Texts lose their stop words, are stemmed by the language that the column `lang` names, and gain the bigrams whose words attract each other.
+    Similarities are taken between neighbouring periods for the graph, and for the pairs that the graph connects for the pivots.
     """
-    terms = kept(text.doc_terms(corpus, (spec.time, *keep)), "terms")
+    require(corpus, {"doc_id": "bigint", "text": "string"}, "corpus")
+    columns = (spec.time, *keep)
+    tokens = kept(text.prepared(corpus, columns, lang), "tokens")
+    terms = kept(text.doc_terms(tokens, columns, text.collocations(tokens, least_bigram, min_npmi)), "terms")
     vocab = text.vocabulary(terms, corpus.count(), min_df, max_share).select("term")
     dated = periods.assign(terms.join(vocab, "term", "left_semi"), spec.time, spec.start, spec.length, spec.step, spec.count)
-    weights = kept(model(dated), "topics")
-    sim = kept(similarity(weights, "all"), "sim")
-    graph = kept(align.evolution_graph(sim), "graph")
+    weights = require(kept(model(dated), "topics"), {"topic_id": "bigint", "term": "string"}, "the model's topics")
+    graph = require(kept(align.evolution_graph(similarity(weights)), "graph"), GRAPH, "the graph")
     closed = kept(closure.bottleneck(graph, min(betas), spec.count), "closed")
+    sim = kept(similarity(weights, closed.select("t1", "t2")), "sim")
     reached = align.cut(graph, min(betas))
     future = kept(pivots.at_betas(pivots.future_levels(closed, reached, sim), betas), "future")
     past = kept(pivots.at_betas(pivots.past_levels(closed, reached, sim), betas), "past")

@@ -1,4 +1,4 @@
-"""Schemas of the relations; every public function that takes one checks it."""
+"""Schemas of the relations; the workflow checks what it is given and what its models make."""
 
 from __future__ import annotations
 

@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from evograph.functions import text
+
 
 def save(df: DataFrame, folder: str, name: str, by: str | None = "beta_idx") -> None:
     """A table of the store, partitioned by threshold where it has one and sorted by pivot within files, so that a look-up reads a few pages."""
@@ -29,6 +31,31 @@ def register(**tables: DataFrame) -> None:
         df.createOrReplaceTempView(name)
 
 
+#: The views of an archive, by the name of its table.
+VIEWS = {
+    "weights": "topic_terms", "labels": "topic_labels", "graph": "evolution_graph", "closed": "reachable", "future": "pivot_future", "past": "pivot_past",
+    "classes": "pivot_labels", "future_metrics": "metrics_future", "past_metrics": "metrics_past",
+}
+
+
+def catalog(archive) -> dict[str, str]:
+    """All tables of a workflow's archive as views, and the two functions that name a topic's parts; view to its columns."""
+    register(**{view: getattr(archive, table) for table, view in VIEWS.items()})
+    functions(archive.graph.sparkSession)
+    return {view: ", ".join(getattr(archive, table).columns) for table, view in VIEWS.items()}
+
+
+def functions(spark: SparkSession) -> None:
+    """Functions for SQL, in SQL, so that they compile into the plan: topic_period, topic_number, gap; term_list and stems of texts."""
+    spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION topic_period(topic BIGINT) RETURNS INT RETURN CAST(shiftright(topic, 32) AS INT)")
+    spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION topic_number(topic BIGINT) RETURNS INT RETURN CAST(topic & 4294967295 AS INT)")
+    spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION gap(one BIGINT, two BIGINT) RETURNS INT RETURN topic_period(two) - topic_period(one)")
+    spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION term_list(said STRING) RETURNS ARRAY<STRING> RETURN regexp_extract_all(lower(said), '{text.TOKEN % 3}', 0)")
+    rule = lambda endings: f"transform(terms, t -> regexp_replace(t, '^(.{{{text.LEAST_STEM},}}?)(?:{'|'.join(endings)})$', '$1'))"
+    cases = " ".join(f"WHEN '{lang}' THEN {rule(endings)}" for lang, endings in text.ENDINGS.items())
+    spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION stems(terms ARRAY<STRING>, lang STRING) RETURNS ARRAY<STRING> RETURN CASE lang {cases} ELSE terms END")
+
+
 def dot(edges: DataFrame, labels: DataFrame, folder: str) -> None:
     """A graph in the dot language, as text lines in any order within the braces. edges: x, y, rs; labels: topic_id, labels."""
     head = F.lit("digraph evolution {")

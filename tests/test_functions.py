@@ -36,6 +36,10 @@ def test_similarities(spark):
     sim = {(r.t1, r.t2): r.sim for r in align.cosine(weights(spark)).collect()}
     assert sim == {(0, 2**32): 1.0, (1, 2**32): 0.6, (2**32, 2 * 2**32): 0.8}
     assert {(r.t1, r.t2): r.sim for r in align.jaccard(weights(spark)).collect()}[1, 2**32] == 0.5
+    assert {(r.t1, r.t2): r.sim for r in align.weighted_jaccard(weights(spark)).collect()} == {(0, 2**32): 1.0, (1, 2**32): 0.272727, (2**32, 2 * 2**32): 0.4}
+    pairs = spark.createDataFrame([(1, 2**32), (0, 2 * 2**32), (1, 2 * 2**32)], "t1 long, t2 long")
+    assert {(r.t1, r.t2): r.sim for r in align.cosine(weights(spark), pairs).collect()} == {(1, 2**32): 0.6, (0, 2 * 2**32): 0.8}
+    assert {(r.t1, r.t2) for r in align.cosine(weights(spark), "all").collect()} == {(0, 2**32), (1, 2**32), (2**32, 2 * 2**32), (0, 2 * 2**32)}
     assert {(r.t1, r.t2): r.sim for r in align.bhattacharyya(weights(spark)).collect()}[0, 2**32] == pytest.approx(1)
     assert {(r.t1, r.t2) for r in align.cosine_from(weights(spark), 0.7).collect()} == {(0, 2**32), (2**32, 2 * 2**32)}
 
@@ -52,6 +56,23 @@ def test_lda_rows(spark):
     assert found.select("topic_id").distinct().count() == 4 and found.where("weight < 0").count() == 0
 
 
+@pytest.mark.parametrize("model", [lambda t: topics.lda_local(t, 2, top=4), lambda t: topics.lda(t, t.select("term").distinct(), 2, 80, optimizer="em", top=4)])
+def test_lda_finds_planted_topics(spark, model):
+    import random
+
+    rng, sides = random.Random(1), (["a", "b", "c", "d"], ["p", "q", "r", "s"])
+    rows = [(d, d % 3, w, rng.randint(3, 6)) for d in range(60) for w in sides[d % 2]]
+    terms = spark.createDataFrame(rows, "doc_id long, period int, term string, tf long")
+    found = model(terms).groupBy("topic_id").agg(F.array_sort(F.collect_list("term")).alias("t"), F.sum("weight").alias("s")).collect()
+    assert len(found) == 6 and all(r.t in sides and 0.9 < r.s <= 1 + 1e-9 for r in found)
+
+
+def test_local_lda_checks_the_size_of_periods(spark, monkeypatch):
+    monkeypatch.setattr(topics, "LOCAL_ROWS", 2)
+    with pytest.raises(ValueError):
+        topics.lda_local(spark.createDataFrame([(i, 0, "a", 1) for i in range(3)], "doc_id long, period int, term string, tf long"), 2)
+
+
 def test_late_events_are_dropped(spark, tmp_path):
     from pyspark.sql.streaming import StreamingQuery  # noqa: F401
 
@@ -67,5 +88,5 @@ def test_late_events_are_dropped(spark, tmp_path):
 
 def test_plans_push_down_and_have_no_product(spark):
     docs = spark.read.parquet(f"{SF}/documents.parquet")
-    plan = text.doc_terms(docs.withColumn("pub_year", F.lit(1)).where("doc_id > 5"))._jdf.queryExecution().toString()
+    plan = text.doc_terms(text.prepared(docs.withColumn("pub_year", F.lit(1)).where("doc_id > 5")))._jdf.queryExecution().toString()
     assert "PushedFilters: [IsNotNull(doc_id), GreaterThan(doc_id,5)]" in plan and "CartesianProduct" not in plan and "Python" not in plan and "n_chars" not in plan.split("Physical Plan")[1]

@@ -11,11 +11,13 @@ SF = "/root/testdata/sf0.001"
 
 def test_workflow_equals_the_shared_graph(spark):
     spec = workflow.PeriodSpec("pub_year", 1998, 3, 2, 10)
-    made = workflow.generate(tables.documents(spark, SF).select("doc_id", "text", "pub_year", "source"), spec, BETAS, workflow.by_group(workflow.local_of("source")))
+    made = workflow.generate(tables.documents(spark, SF).select("doc_id", "text", "pub_year", "source", "lang"), spec, BETAS, workflow.by_group(workflow.local_of("source")), lang="lang")
     g = TopicGraph.of(spark, SF)
     rows = lambda df: sorted(map(tuple, df.collect()))
     assert rows(made.graph) == rows(g.graph) and rows(made.future_metrics) == rows(g.future_metrics)
     assert rows(made.query().run("Live(>= 2)")) == rows(g.query.run("Live(>= 2)"))
+    views = store.catalog(made)
+    assert spark.sql("SELECT count(*) AS n FROM pivot_future").first().n == g.future.count() and views["evolution_graph"] == "t1, t2, sim"
 
 
 def test_workflow_with_lda(spark):
