@@ -4,7 +4,7 @@ A rule bounds one ratio of a document. `compile_rules` turns the table into a si
 measures behind it are array and string functions, so that no row leaves the JVM and nothing is shuffled.
 
 Defined results: a null or blank text has no words, all its counts are 0 and it fails. Repeated rows and
-repeated ids are judged row by row; further columns of the input pass through `measured` untouched unless
+repeated ids are judged row by row; further columns of the input pass through `measured` untouched, whatever their names, unless
 they bear the name of a measure, in which case the measure takes the name. An empty table gives an empty table.
 Repeated windows are compared by 64-bit hashes within one text.
 """
@@ -20,7 +20,7 @@ from evograph.llm.common import words
 
 WINDOW = 5
 
-# Frequent function words of four languages.
+# Frequent function words of four languages, of any length; the topics' list has words of three letters or more.
 STOP_WORDS = tuple(
     "the of and to in a is that for it on was with be as by are this at from or an not "
     "de la el que en y los las del se un una por con para su al es "
@@ -38,14 +38,18 @@ class Rule:
     high: float | None = None
 
 
-#: Production thresholds. Ratios are by word unless the name says line. One stop word is granted, as short texts may have none by
-#: chance; a word stutters if it equals the one before it.
+#: Of a hundred words two are expected to be stop words.
+STOP_SHARE = 0.02
+
+#: Production thresholds. Ratios are by word unless the name says line. `stop_words_short` is a number, not a ratio: by how many stop words a text
+#: falls short of STOP_SHARE of its words. Falling short by one is granted to every text, as a few sentences may lack them by chance; so a text of 50
+#: words may do without, one of 500 needs nine. A word stutters if it equals the one before it.
 RULES = (
     Rule("n_words", low=10),
     Rule("repeat_ratio", high=0.2),
     Rule("mean_word_length", low=2.0, high=14.0),
     Rule("symbol_ratio", high=0.1),
-    Rule("stop_word_ratio", low=0.02),
+    Rule("stop_words_short", high=1.0),
     Rule("bang_ratio", high=0.3),
     Rule("stutter_ratio", high=0.3),
     Rule("dup_line_ratio", high=0.5),
@@ -70,48 +74,45 @@ def _covered(starts: Column) -> Column:
     return F.aggregate(starts, F.struct(F.lit(0).alias("n"), F.lit(0).alias("end")), step, lambda acc: acc["n"])
 
 
+RATIOS = ("repeat_ratio", "mean_word_length", "symbol_ratio", "stop_words_short", "bang_ratio", "stutter_ratio", "dup_line_ratio", "ellipsis_line_ratio")
+COUNTS = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words")
+
+
 def measured(docs: DataFrame, text: str = "text") -> DataFrame:
-    """The documents with all counts and ratios."""
-    t = F.coalesce(F.col(text), F.lit(""))
+    """The documents with all counts and ratios. Inside, an input row is one struct, so that its columns clash with nothing."""
+    t = F.coalesce(F.col("t"), F.lit(""))
     removed = lambda of: F.length(t) - F.length(F.regexp_replace(t, of, ""))
-    keep = list(docs.columns)
-    df = docs.withColumns({
-        "_w": words(F.col(text)),
-        "_lines": F.filter(F.split(t, "\n"), lambda x: x.rlike(r"[^\x20\x09-\x0D]")),
+    df = docs.select(F.struct(*docs.columns).alias("row"), F.col(text).alias("t")).withColumns({
+        "w": words(F.col("t")),
+        "lines": F.filter(F.split(t, "\n"), lambda x: x.rlike(r"[^\x20\x09-\x0D]")),
         "n_symbols": removed(r"[#*$%&|<>]+").cast("long"),
-        "_bangs": removed("!+"),
-    })
+        "bangs": removed("!+"),
+    }).drop("t")
     df = df.withColumns({
-        "n_words": F.size("_w").cast("long"),
-        "word_chars": F.length(F.array_join("_w", "")).cast("long"),
-        "n_dup_lines": (F.size("_lines") - F.size(F.array_distinct("_lines"))).cast("long"),
-        "_n_lines": F.size("_lines"),
-        "_ellipses": F.size(F.filter("_lines", lambda x: x.endswith("...") | x.endswith("…"))),
-        "_stops": F.size(F.filter("_w", lambda w: w.isin(*STOP_WORDS))),
-        "_h": F.transform("_w", lambda w: F.xxhash64(w)),
-    }).drop("_w", "_lines")
-    df = df.withColumn("_win", F.when(F.col("n_words") >= WINDOW, F.transform(
-        F.sequence(F.lit(0), F.size("_h") - WINDOW), lambda i: F.xxhash64(*(F.get(F.col("_h"), i + k) for k in range(WINDOW))))))
-    df = df.withColumn("_stutters", F.when(F.col("n_words") >= 2, F.size(F.filter(F.sequence(F.lit(1), F.size("_h") - 1), lambda i: F.get(F.col("_h"), i) == F.get(F.col("_h"), i - 1)))).otherwise(0))
+        "n_words": F.size("w").cast("long"),
+        "word_chars": F.length(F.array_join("w", "")).cast("long"),
+        "n_dup_lines": (F.size("lines") - F.size(F.array_distinct("lines"))).cast("long"),
+        "n_lines": F.size("lines"),
+        "ellipses": F.size(F.filter("lines", lambda x: x.endswith("...") | x.endswith("…"))),
+        "stops": F.size(F.filter("w", lambda w: w.isin(*STOP_WORDS))),
+        "h": F.transform("w", lambda w: F.xxhash64(w)),
+    }).drop("w", "lines")
+    df = df.withColumn("win", F.when(F.col("n_words") >= WINDOW, F.transform(
+        F.sequence(F.lit(0), F.size("h") - WINDOW), lambda i: F.xxhash64(*(F.get(F.col("h"), i + k) for k in range(WINDOW))))))
+    df = df.withColumn("stutters", F.when(F.col("n_words") >= 2, F.size(F.filter(F.sequence(F.lit(1), F.size("h") - 1), lambda i: F.get(F.col("h"), i) == F.get(F.col("h"), i - 1)))).otherwise(0))
     # Only a text with some window twice is sorted.
-    df = df.withColumn("_at", F.when(F.size(F.array_distinct("_win")) < F.size("_win"), F.sort_array(F.transform("_win", lambda h, i: F.struct(h.alias("h"), i.alias("i"))))))
-    same = lambda p, k: F.coalesce(F.get(F.col("_at"), k)["h"] == p["h"], F.lit(False))
-    twice = F.filter("_at", lambda p, k: same(p, k - 1) | same(p, k + 1))
-    df = df.withColumn("_starts", F.sort_array(F.transform(twice, lambda p: p["i"])))
-    df = df.withColumn("n_repeat_words", F.coalesce(_covered(F.col("_starts")), F.lit(0)).cast("long"))
-    n, lines = F.greatest(F.col("n_words"), F.lit(1)), F.greatest(F.col("_n_lines"), F.lit(1))
-    ratios = {
-        "repeat_ratio": F.col("n_repeat_words") / n,
-        "mean_word_length": F.col("word_chars") / n,
-        "symbol_ratio": F.col("n_symbols") / n,
-        "stop_word_ratio": (F.col("_stops") + 1) / n,
-        "bang_ratio": F.col("_bangs") / n,
-        "stutter_ratio": F.col("_stutters") / n,
-        "dup_line_ratio": F.col("n_dup_lines") / lines,
-        "ellipsis_line_ratio": F.col("_ellipses") / lines,
-    }
-    counts = ["n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words"]
-    return df.select(*(c for c in keep if c not in counts and c not in ratios), *counts, *(v.alias(k) for k, v in ratios.items()))
+    df = df.withColumn("at", F.when(F.size(F.array_distinct("win")) < F.size("win"), F.sort_array(F.transform("win", lambda h, i: F.struct(h.alias("h"), i.alias("i"))))))
+    same = lambda p, k: F.coalesce(F.get(F.col("at"), k)["h"] == p["h"], F.lit(False))
+    twice = F.filter("at", lambda p, k: same(p, k - 1) | same(p, k + 1))
+    df = df.withColumn("starts", F.sort_array(F.transform(twice, lambda p: p["i"])))
+    df = df.withColumn("n_repeat_words", F.coalesce(_covered(F.col("starts")), F.lit(0)).cast("long"))
+    n, lines = F.greatest(F.col("n_words"), F.lit(1)), F.greatest(F.col("n_lines"), F.lit(1))
+    ratios = (
+        F.col("n_repeat_words") / n, F.col("word_chars") / n, F.col("n_symbols") / n, F.col("n_words") * STOP_SHARE - F.col("stops"),
+        F.col("bangs") / n, F.col("stutters") / n, F.col("n_dup_lines") / lines, F.col("ellipses") / lines,
+    )
+    own = [F.col("row")[c].alias(c) for c in docs.columns if c not in COUNTS and c not in RATIOS]
+    return df.select(*own, *COUNTS, *(v.alias(k) for k, v in zip(RATIOS, ratios, strict=True)))
 
 
 def judged(docs: DataFrame, rules: tuple[Rule, ...] = RULES, text: str = "text") -> DataFrame:
@@ -125,7 +126,7 @@ def kept_documents(docs: DataFrame, rules: tuple[Rule, ...] = RULES) -> DataFram
     marked = docs.select(F.struct(*docs.columns).alias("row"), F.col("text"))
     # The id keeps the filter above the measures: pushed below them, it would repeat each of them where it is used.
     verdict = F.col("kept") & (F.monotonically_increasing_id() >= 0)
-    return judged(marked, rules).select("row", verdict.alias("_stays")).where("_stays").select("row.*")
+    return judged(marked, rules).select("row", verdict.alias("stays")).where("stays").select("row.*")
 
 
 def oracle() -> str:
@@ -148,7 +149,7 @@ m AS (SELECT d.doc_id, len(w) AS n_words, length(array_to_string(w, '')) AS word
     len(list_filter(w, lambda x: x IN ({stops}))) AS stops, len(list_filter(range(2, len(w) + 1), lambda i: w[i] = w[i - 1])) AS stutters, coalesce(n_repeat_words, 0) AS n_repeat_words
     FROM d LEFT JOIN rep ON d.doc_id = rep.doc_id),
 q AS (SELECT *, n_repeat_words / greatest(n_words, 1) AS repeat_ratio, word_chars / greatest(n_words, 1) AS mean_word_length,
-    n_symbols / greatest(n_words, 1) AS symbol_ratio, (stops + 1) / greatest(n_words, 1) AS stop_word_ratio, stutters / greatest(n_words, 1) AS stutter_ratio, bangs / greatest(n_words, 1) AS bang_ratio,
+    n_symbols / greatest(n_words, 1) AS symbol_ratio, n_words * {STOP_SHARE}::DOUBLE - stops AS stop_words_short, stutters / greatest(n_words, 1) AS stutter_ratio, bangs / greatest(n_words, 1) AS bang_ratio,
     n_dup_lines / greatest(n_lines, 1) AS dup_line_ratio, ellipses / greatest(n_lines, 1) AS ellipsis_line_ratio,
     (n_words < 10 OR 100 * n_repeat_words > 20 * n_words) AS base_failed FROM m)
 SELECT doc_id, n_words::BIGINT AS n_words, word_chars::BIGINT AS word_chars, n_symbols::BIGINT AS n_symbols, n_dup_lines::BIGINT AS n_dup_lines,
