@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from evograph.llm.common import n_words, written
+from evograph.llm.common import n_words, words, written
 
 CAPACITIES = (256, 512, 1024, 2048, 4096)
 GROUP = 20_000
@@ -91,3 +91,21 @@ def packed(docs: DataFrame, capacities: tuple[int, ...] = CAPACITIES, group: int
     filled = dealt.groupBy("group").applyInArrow(_group(tuple(sorted(capacities))), _OUT)
     empty = pieces.where("length = 0").select("doc_id", "piece", "start", "length", *(F.lit(None).cast(t).alias(c) for c, t in (("bin_id", "long"), ("bin_capacity", "int"), ("bin_offset", "long"))))
     return filled.unionByName(empty)
+
+
+def sequences(docs: DataFrame, capacities: tuple[int, ...] = CAPACITIES, group: int = GROUP) -> DataFrame:
+    """bin_id, bin_capacity, n_words, text: the packed sequences themselves, words parted by one blank, in the order of their offsets.
+
+    Rows are known by their place in a written table, so repeated ids are documents of their own. Texts move twice, cut in pieces of a bin's size at most.
+    Documents without words are in no sequence.
+    """
+    placed = written(docs.select(F.monotonically_increasing_id().alias("doc_id"), "text"), "pack-texts")
+    where = packed(placed, capacities, group).where("bin_id IS NOT NULL")
+    # A document of many pieces is cut once, in the task that holds it.
+    cut = words(F.col("text"))
+    top = F.lit(max(capacities))
+    held = placed.withColumn("w", cut).select("doc_id", F.posexplode(F.transform(F.sequence(F.lit(0), F.greatest(F.size("w") - 1, F.lit(0)), top), lambda s: F.array_join(F.slice("w", s + 1, top), " "))).alias("piece", "said"))
+    one = where.join(held.withColumn("piece", F.col("piece").cast("long")), ["doc_id", "piece"])
+    inside = F.array_sort(F.collect_list(F.struct("bin_offset", "said")))
+    out = one.groupBy("bin_id", "bin_capacity").agg(F.sum("length").alias("n_words"), inside.alias("parts"))
+    return out.select("bin_id", "bin_capacity", "n_words", F.array_join(F.transform("parts", lambda p: p["said"]), " ").alias("text"))
