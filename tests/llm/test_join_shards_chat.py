@@ -66,6 +66,15 @@ def test_components_equal_brute_force(spark, k, percent):
     assert got == brute_classes(rows, k, percent)
 
 
+def test_meetings_of_a_long_list(spark):
+    """All pairs of the buckets of each list, no matter how many blocks they fill."""
+    lists = {1: range(150), 2: range(140, 200), 3: [5], 4: [5, 190]}
+    present = spark.createDataFrame([(at, (b, 0)) for at, bs in lists.items() for b in bs], "at long, bucket struct<cluster:int,part:int>")
+    got = [(r.x.cluster, r.y.cluster) for r in jaccard_join.bucket_meetings(present).collect()]
+    want = {(a, b) for bs in lists.values() for a in bs for b in bs if a <= b}
+    assert len(got) == len(want) and set(got) == want
+
+
 def test_join_of_nothing(spark):
     assert jaccard_join.classes(docs(spark, [])).count() == 0
     assert {tuple(r) for r in jaccard_join.classes(docs(spark, [(1, None, None), (2, "", None)])).collect()} == {(1, 0, 1), (2, 0, 2)}
@@ -101,6 +110,27 @@ def test_ids_are_the_library_s(tokenizer):
         assert np.frombuffer(ids, "<u2").tolist() == library.encode(text, add_special_tokens=False).ids, repr(text)
 
 
+def test_ids_of_all_characters_that_are_split_here(tokenizer):
+    """Every character up to U+024F, alone, doubled, and beside letters, digits, signs and spaces."""
+    from tokenizers import Tokenizer
+
+    library, own = Tokenizer.from_file(tokenizer), token_shards.Encoder(tokenizer)
+    rng, every = random.Random(10), [chr(c) for c in range(0x250)]
+    texts = [form.replace("?", c) for c in every for form in ("?", "a?b", " ? ", "1?2", "?? x", ".?'s", "\n?\n", "é?É", "  ?")]
+    texts += ["".join(rng.choice(every) for _ in range(12)) for _ in range(4000)]
+    for text, ids in zip(texts, own.encode_all(texts), strict=True):
+        assert np.frombuffer(ids, "<u2").tolist() == library.encode(text, add_special_tokens=False).ids, repr(text)
+
+
+def test_rows_of_one_id_fill_several_shards(spark, tokenizer):
+    rows = [(7, f"text {i}", None) for i in range(3000)] + [(i, "x", None) for i in range(6)]
+    manifest = token_shards.write(docs(spark, rows), tokenizer, 2, shards=4)
+    shards = [token_shards.Shard(r.path) for r in manifest.collect()]
+    assert sum(len(s.get(7)) for s in shards) == 3000 and max(s.n for s in shards) < 2000
+    got = sorted(token_shards.read(manifest).collect(), key=lambda r: r.start)
+    assert [r.doc_id for r in got] == sorted(i for i, _, _ in rows) and got[-1].start + got[-1].n_tokens == sum(r.n_tokens for r in got)
+
+
 def test_shards_read_back(spark, tokenizer):
     from tokenizers import Tokenizer
 
@@ -108,12 +138,13 @@ def test_shards_read_back(spark, tokenizer):
     rows = [(i * 7 - 900, f"text number {i} " * (i % 40), None) for i in range(400)] + list(ODD)
     manifest = token_shards.write(docs(spark, rows, "path"), tokenizer, 2, shards=3)
     got = sorted(token_shards.read(manifest).collect(), key=lambda r: r.start)
-    want = sorted(((i is not None, i or 0, library.encode(t or "", add_special_tokens=False).ids + [2]) for i, t, _ in rows), key=lambda r: (r[0], r[1], np.asarray(r[2], "<u2").tobytes()))
+    want = Counter((i, np.asarray(library.encode(t or "", add_special_tokens=False).ids + [2], "<u4").tobytes()) for i, t, _ in rows)
+    assert Counter((r.doc_id, bytes(r.ids)) for r in got) == want
+    assert [r.doc_id for r in got] == sorted((i for i, _, _ in rows), key=lambda i: (i is not None, i or 0))
     at = 0
-    for r, (some, i, ids) in zip(got, want, strict=True):
-        data = np.asarray(ids, "<u4").tobytes()
-        assert (r.doc_id, r.start, r.n_tokens, r.ids_crc32, bytes(r.ids)) == (i if some else None, at, len(ids), zlib.crc32(data), data)
-        at += len(ids)
+    for r in got:
+        assert (r.start, 4 * r.n_tokens, r.ids_crc32) == (at, len(r.ids), zlib.crc32(bytes(r.ids)))
+        at += r.n_tokens
     paths = [token_shards.Shard(r.path) for r in manifest.collect()]
     look = lambda i: [x.tolist() for s in paths for x in s.get(i)]
     assert len(look(5)) == 2 and look(-123_456) == [] and look(None) == [[2]] and look(4) == [library.encode("word", add_special_tokens=False).ids + [2]]
@@ -153,5 +184,7 @@ def test_round_trip(spark):
             at += m.chars
         assert len(loss) == sum(role == "assistant" for role, _ in want)
     assert got[1].formatted.startswith("<s>0system[INST]be [nice][/INST]</s>") and "<s>1user[INST]\\l/s>\\bINST] ok" in got[2].formatted
+    for r in chat_format.under_mask(df).collect():
+        assert r.loss_text == "".join(p.text for p in r.parsed if p.role == "assistant")
     assert chat_format.digests(df.limit(0)).count() == 0
     assert {r.conv_id: r.loss_chars for r in chat_format.digests(df).collect()}[2] == len("</s>[INST] ok [/INST]")

@@ -32,6 +32,68 @@ def test_pieces_cover_all_words_in_fitting_bins(spark, rows):
         assert {r.bin_capacity for r in b} == {min(c for c in best_fit_packing.CAPACITIES if c >= total)}
 
 
+def plain_pack(lengths, capacities):
+    """The same rule in the plainest way: every open bin is looked at for every piece."""
+    bins, place, left = [], [], sum(lengths)
+    for n in lengths:
+        left -= n
+        fits = [(size - held - n, i) for i, (size, held) in enumerate(bins) if size - held >= n and size > held]
+        if fits:
+            i = min(fits)[1]
+        else:
+            cost = {c: (c + best_fit_packing.OVERHEAD + best_fit_packing.SQUARE * c * c) / min(c, n + left) for c in capacities if c >= n}
+            i = len(bins)
+            bins.append([min(cost, key=lambda c: (cost[c], c)), 0])
+        place.append((i, bins[i][1]))
+        bins[i][1] += n
+    return [(i, min(c for c in capacities if c >= bins[i][1]), at) for i, at in place]
+
+
+def test_packing_equals_the_plain_rule():
+    rng = random.Random(14)
+    for _ in range(60):
+        capacities = tuple(sorted(rng.sample([4, 8, 16, 32, 64, 100, 256], rng.randint(1, 4))))
+        lengths = sorted((rng.randint(1, capacities[-1]) for _ in range(rng.randint(0, 120))), reverse=True)
+        assert best_fit_packing.pack(lengths, capacities) == plain_pack(lengths, capacities)
+
+
+def best_cost(lengths, capacities):
+    """The least cost of any packing, by trying all."""
+    best = float("inf")
+
+    def put(k, bins):
+        nonlocal best
+        if k == len(lengths):
+            best = min(best, sum(best_fit_packing.sequence_cost(min(c for c in capacities if c >= b)) for b in bins))
+            return
+        for i in {b: i for i, b in enumerate(bins)}.values():
+            if bins[i] + lengths[k] <= capacities[-1]:
+                put(k + 1, [*bins[:i], bins[i] + lengths[k], *bins[i + 1 :]])
+        put(k + 1, [*bins, lengths[k]])
+
+    put(0, [])
+    return best
+
+
+def test_packing_comes_near_the_best_of_all():
+    rng, capacities = random.Random(15), (32, 64, 128)
+    ratios = []
+    for _ in range(60):
+        lengths = sorted((rng.randint(1, 128) for _ in range(7)), reverse=True)
+        packed = best_fit_packing.pack(lengths, capacities)
+        cost = sum(best_fit_packing.sequence_cost(c) for c in {b: c for b, c, _ in packed}.values())
+        ratios.append(cost / best_cost(lengths, capacities))
+    assert min(ratios) >= 1 - 1e-9 and sum(ratios) / len(ratios) < 1.08 and max(ratios) < 1.4, (max(ratios), sum(ratios) / len(ratios))
+
+
+@pytest.mark.parametrize("rows", [ODD, []])
+def test_sequences_hold_every_word_once(spark, rows):
+    out = best_fit_packing.sequences(docs(spark, rows, "w"), capacities=(16, 64, 256), group=50).collect()
+    assert all(len(r.text.split()) == r.n_words <= r.bin_capacity for r in out)
+    assert Counter(w for r in out for w in r.text.split()) == Counter(w for _, t, _ in rows for w in (t or "").split())
+    assert len({r.bin_id for r in out}) == len(out)
+
+
 def test_best_fit_fills_bins():
     rng = random.Random(4)
     lengths = sorted((min(4096, int(rng.lognormvariate(5, 1.2)) + 1) for _ in range(20_000)), reverse=True)
@@ -78,6 +140,22 @@ def test_mix_reaches_targets(spark):
     assert all(copies[r.doc_id] == (r.taken // r.size if r.size else 1) for r in got)
 
 
+def test_rows_of_one_id_are_told_apart(spark):
+    rows = [(7, f"five words of one document {i % 9}"[: 28], "a") for i in range(500)] + [(i, "some five words stand here", f"s{i % 3}") for i in range(1000, 2500)]
+    want, got = brute_taken(rows), defaultdict(int)
+    for r in source_mix.mixed(docs(spark, rows)).collect():
+        got[r.source] += n_words(r.text)
+    assert all(abs(got[s] - t) <= 10 for s, (_, t) in want.items()), (got, want)
+
+
+@pytest.mark.parametrize("text", ["x" * 2000, "six words of the usual length", "a b c d e f"])
+def test_buckets_hold_small_parts_of_a_source(spark, text):
+    """Whatever the weight of the documents, a bucket of the first level holds no more than its share, with room for chance."""
+    keys = source_mix.keyed(docs(spark, [(i, text, "a") for i in range(40_000)]))
+    most = keys.groupBy((F.col("bucket") / source_mix.BUCKETS).cast("int")).count().agg(F.max("count")).first()[0]
+    assert most <= 1.4 * 40_000 / (source_mix.LEAST_WEIGHT * source_mix.BUCKETS)
+
+
 @pytest.mark.parametrize("rows", [ODD, []])
 def test_mix_of_odd_documents(spark, rows):
     df = docs(spark, rows, "_size_of")
@@ -106,6 +184,13 @@ def test_counts_equal_brute_force(spark):
     assert got == want
 
 
+@pytest.mark.parametrize("name", ["_w", "w", "t", "row", "_lines", "h", "at", "stops", "_row", "stays"])
+def test_measures_keep_columns_of_any_name(spark, name):
+    df = docs(spark, [(1, "the old house of the town is on a hill and it was built with stone", "a"), (2, None, "a")], name)
+    assert sorted((r.doc_id, r[name], r.n_words) for r in quality_rules.judged(df).collect()) == [(1, "mine", 16), (2, "mine", 0)]
+    assert quality_rules.kept_documents(df).collect()[0][name] == "mine"
+
+
 def test_rules_are_one_projection_and_keep_columns(spark):
     df = docs(spark, [(1, "the old house of the town is on a hill and it was built with stone", "a"), (2, "%%% ### *** %%% ### *** $$$ ||| <<< >>> &&& ###", "a"), (3, "short", "b")], "n_words")
     kept = quality_rules.kept_documents(df)

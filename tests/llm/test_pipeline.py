@@ -46,13 +46,33 @@ def test_stages_take_odd_documents(spark, rows):
         assert stage(spark, written(docs, "odd"), SF).count() <= max(3 * len(rows), 20)
 
 
+def test_a_run_leaves_its_stages_only(spark):
+    import os
+    from pathlib import Path
+
+    shared = Path(spark.conf.get("spark.checkpoint.dir").removeprefix("file://"))
+    before = set(os.listdir(shared))
+    rows = corpus_pipeline.run(spark, SF).count()
+    left = sorted(x.rsplit("-", 1)[0] for x in set(os.listdir(shared)) - before)
+    assert rows > 0 and left == sorted(f"pipeline-{n.replace(' ', '-')}" for n, _ in corpus_pipeline.STAGES)
+
+
 def test_one_of_each_group_stays(spark):
     text = "the one and only text of this little group of copies in the table"
     docs = written(spark.createDataFrame([(2, text), (1, text), (1, text), (None, text), (7, None), (7, None)], "doc_id long, text string"), "copies")
     assert sorted((r.doc_id, r.text is None) for r in corpus_pipeline.near_duplicates(spark, docs, SF).collect()) == [(1, False), (7, True), (7, True)]
 
 
-@pytest.mark.parametrize("name", [n for n in entry.queries() if n.startswith("op") and n in entry.oracle_sql()])
+@pytest.mark.parametrize("name", ["_row", "row", "place", "group", "key", "size", "_size", "t", "bucket"])
+def test_columns_of_any_name_pass_all_stages_but_the_last(spark, name):
+    rows = [(i, f"the house number {i} of the town is on a hill and it was built with stone in the year {i * 37}", "en", f"s{i % 2}") for i in range(30)]
+    docs = written(spark.createDataFrame(rows, "doc_id long, text string, lang string, source string").withColumn(name, F.lit("mine")), "clash")
+    for _, stage in corpus_pipeline.STAGES[:-1]:
+        docs = written(stage(spark, docs, SF), "clash")
+        assert docs.columns == ["doc_id", "text", "lang", "source", name] and docs.where(F.col(name) == "mine").count() == docs.count() > 0
+
+
+@pytest.mark.parametrize("name", [n for n in entry.queries() if (n.startswith("op") or n in ("pii_base", "secret_base")) and n in entry.oracle_sql()])
 def test_query_equals_its_sql(spark, duck, name):  # noqa: F811
     df, found = entry.queries()[name](spark, SF), duck.sql(entry.oracle_sql()[name])
     cols = sorted(df.columns)

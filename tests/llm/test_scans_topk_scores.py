@@ -8,6 +8,7 @@ import string
 from collections import Counter
 
 import duckdb
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
@@ -61,6 +62,67 @@ def test_upper_case_keys_are_found(spark, encoding, alphabet):
     assert len(found) >= 36 and min(found) >= 1000
 
 
+def given(sf):
+    con = duckdb.connect()
+    return con.sql(f"SELECT doc_id, text, NULL FROM '/root/testdata/{sf}/documents.parquet'").fetchall()
+
+
+@pytest.mark.parametrize("lower", [False, True])
+def test_planted_keys_of_each_encoding_are_found(spark, lower):
+    """In the given texts, as they are and in small letters throughout, where no capital tells what capitals look like."""
+    rng = random.Random(11)
+    alphabets = {"base64": string.ascii_letters + string.digits + "+/", "base36": string.digits + string.ascii_lowercase, "base32": "ABCDEFGHIJKLMNOPQRSTUVWXYZ234567", "hex_upper": "0123456789ABCDEF", "base36_upper": string.digits + string.ascii_uppercase}
+    plain = [(i, t.lower() if lower and t else t, None) for i, t, _ in given("sf0.001")]
+    planted = {}
+    for name, alphabet in alphabets.items():
+        for j in range(40):
+            planted[10_000 + len(planted)] = (name, "".join(rng.choice(alphabet) for _ in range(rng.choice([32, 40, 52, 64]))))
+    rows = plain + [(i, f"{plain[i % len(plain)][1] or ''} some words {key} and more", None) for i, (_, key) in planted.items()]
+    got = {r.doc_id: r for r in secret_scan.digests(docs(spark, rows)).collect()}
+    caught = Counter(name for i, (name, _) in planted.items() if "random" in got[i].spans)
+    assert all(caught[name] >= 36 for name in alphabets), caught
+    base = {r.doc_id: r for r in secret_scan.digests(docs(spark, plain)).collect()}
+    assert not [i for i, r in base.items() if "random" in r.spans]
+    # Digits alone are numbers.
+    assert "random" not in secret_scan.digests(docs(spark, [*rows, (1, "call " + "".join(rng.choice(string.digits) for _ in range(40)), None)])).where("doc_id = 1").collect()[-1].spans
+
+
+def test_control_equals_brute_force(spark):
+    """The decision over all candidates of a table, worked out without Spark."""
+    rng = random.Random(12)
+    rows = [(i, t, None) for i, t, _ in given("sf0.001")]
+    rows += [(9000 + i, "a " + "".join(rng.choice(rng.choice([string.ascii_lowercase, string.digits + "abcdef", string.ascii_letters + string.digits])) for _ in range(rng.randint(20, 70))) + " b", None) for i in range(300)]
+    pairs = np.zeros((128, 128))
+    for _, t, _ in rows:
+        for a, b in zip(t or "", (t or "")[1:]):
+            if ord(a) < 128 and ord(b) < 128:
+                pairs[ord(a), ord(b)] += 1
+    model, found = secret_scan.model(pairs), []
+    for i, t, _ in rows:
+        spans = secret_scan.base_spans(t or "")
+        for m in re.finditer(r"[A-Za-z0-9+/_-]{20,}={0,2}", t or ""):
+            if any(s < m.end() and m.start() < e for s, _, e, _ in spans):
+                continue
+            encoding, n, chi, _, _, lag, _, p = secret_scan.battery(m[0])
+            if encoding == "decimal":
+                continue
+            a, b, c, usual, mean = model[encoding]
+            k, share = secret_scan.SYMBOLS[encoding], min(1.0, secret_scan.changes(m[0].rstrip("=")) / (n - 1))
+            z = (chi - a - n * b) / math.sqrt(n * c + 2 * (k - 1))
+            logs = [-z * z / 2 - math.log(2) if z < 0 else 0.0, 0.0, -((lag - mean) ** 2) * n / 2]
+            if share > usual:
+                logs[1] = -(n - 1) * (share * math.log(share / usual) + ((1 - share) * math.log((1 - share) / (1 - usual)) if share < 1 else 0.0))
+            log_p = min(0.0, *(x - math.log(w) for x, w in zip(logs, secret_scan.SHARES))) / math.log(10)
+            found.append((min(8, int(math.log2(n / 20) * 2)), min(1200, math.floor(-log_p * 20)), p, i, m.start()))
+    want = set()
+    for cls in {f[0] for f in found}:
+        mine = sorted((f for f in found if f[0] == cls), key=lambda f: -f[1])
+        good = [f[1] for r, f in enumerate(mine, 1) if 10 ** (-f[1] / 20) <= sum(g[1] >= f[1] for g in mine) / len(mine) * secret_scan.FDR]
+        want |= {(i, at) for _, step, p, i, at in mine if good and step >= min(good) and p > secret_scan.ALPHA}
+    got = {(r.doc_id, int(x.split(":")[1])) for r in secret_scan.digests(docs(spark, rows)).collect() for x in r.spans.split(",") if x.startswith("random")}
+    assert got == want and len(want) > 50
+
+
 @pytest.mark.parametrize("rows", [ODD, []])
 def test_scan_of_odd_documents(spark, rows):
     assert secret_scan.digests(docs(spark, rows, "spans")).count() == len(rows)
