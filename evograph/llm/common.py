@@ -78,15 +78,35 @@ def written(df: DataFrame, name: str) -> DataFrame:
         df.write.parquet(path)
     out = df.sparkSession.read.schema(df.schema).parquet(path)
     out._evograph_folder = path
+    _MADE.append(path)
     return out
 
 
+#: The folders that `written` made in this process and nobody has deleted.
+_MADE: list[str] = []
+
+
+def _delete(spark: SparkSession, folders: list[str]) -> None:
+    conf = spark._jsparkSession.sessionState().newHadoopConf()
+    for folder in folders:
+        path = spark._jvm.org.apache.hadoop.fs.Path(folder)
+        path.getFileSystem(conf).delete(path, True)
+        if folder in _MADE:
+            _MADE.remove(folder)
+
+
 def forget(*tables: DataFrame) -> None:
     """Delete what `written` made, once nothing reads it any more."""
     for t in tables:
-        jvm, conf = t.sparkSession._jvm, t.sparkSession._jsparkSession.sessionState().newHadoopConf()
-        path = jvm.org.apache.hadoop.fs.Path(t._evograph_folder)
-        path.getFileSystem(conf).delete(path, True)
+        _delete(t.sparkSession, [t._evograph_folder])
+
+
+@contextmanager
+def passing(spark: SparkSession) -> Iterator[None]:
+    """Whatever `written` makes inside is deleted at the end: for a step whose result has been written elsewhere by then."""
+    before = set(_MADE)
+    yield
+    _delete(spark, [f for f in _MADE if f not in before])
 
 
 def let(value: Column, body: Callable[[Column], Column]) -> Column:

@@ -361,7 +361,8 @@ def joined(docs: DataFrame, k: int = 3, percent: int = 90) -> tuple[DataFrame, D
 
     keyed = own.where("text IS NOT NULL").select("text", F.xxhash64("text").alias("key"))
     entered = keyed.mapInArrow(_entries(k, percent, small, packed), "hi long, lo long, key long, n long, classes binary, prefix array<long>, subsets array<long>, roles array<tinyint>")
-    nodes = written(entered.dropDuplicates(["hi", "lo"]), "join-nodes").withColumn("id", F.struct("hi", "lo"))
+    made = [written(entered.dropDuplicates(["hi", "lo"]), "join-nodes")]
+    nodes = made[0].withColumn("id", F.struct("hi", "lo"))
 
     # Small sets: every member of a class and subset links with the least of the other side.
     sub = nodes.select("id", F.explode(F.arrays_zip("subsets", "roles")).alias("s")).select("id", "s.subsets", "s.roles")
@@ -386,7 +387,8 @@ def joined(docs: DataFrame, k: int = 3, percent: int = 90) -> tuple[DataFrame, D
     scale = cluster.groupBy("cluster").agg(F.greatest(F.ceil(F.count("*") / BUCKET_NODES), F.ceil(F.sum("n") / BUCKET_SHINGLES)).alias("parts"))
     dealt = cluster.join(scale, "cluster").select("id", "cluster", F.pmod(F.xxhash64("id"), F.col("parts")).alias("part"))
     dealt = written(dealt.withColumn("bucket", F.struct("cluster", "part")).select("id", "bucket"), "join-buckets")
-    meetings = bucket_meetings(written(heavy.select("at", "id").join(dealt, "id").select("at", "bucket").distinct(), "join-present"))
+    present = written(heavy.select("at", "id").join(dealt, "id").select("at", "bucket").distinct(), "join-present")
+    meetings = bucket_meetings(present)
 
     # Whole sets of what is left.
     asked = pairs.select(F.explode(F.array("a", "b")).alias("id")).unionByName(dealt.select("id")).distinct()
@@ -399,6 +401,7 @@ def joined(docs: DataFrame, k: int = 3, percent: int = 90) -> tuple[DataFrame, D
     in_bucket = lambda x, y: buckets.select(F.col("bucket").alias(x), F.col("sets").alias(y))
     from_buckets = meetings.join(in_bucket("x", "b1"), "x").join(in_bucket("y", "b2"), "y").select("b1", "b2").mapInArrow(_bucket_links(percent), _PAIR)
     links = written(from_subsets.unionByName(from_pairs).unionByName(from_buckets), "join-links")
+    forget(*made, lists, entries, pairs, dealt, present, keys, sets)
     return members, links
 
 
