@@ -10,7 +10,8 @@ the counts of the batch's n-grams, in the order of their hashes. Last, each batc
 What moves is the compressed texts once and some bytes for each distinct n-gram of a batch, in proportion to the input.
 
 Memory of a task: a batch of BATCH characters, or a part; the number of either follows the input.
-n-grams are known by 48 bits of a hash: among a billion n-grams of a batch and its parts a few share a count.
+n-grams are known by BITS bits of a hash: of N different n-grams a share of N / 2^48 meets another's count (one in 280,000 for a billion of them). More
+bits, up to 64, are a parameter and cost a byte for eight of them and n-gram of a batch.
 
 Defined results: a null or empty text has no words, score 0 and a null mean; repeated rows and ids are scored each; an empty table
 gives an empty table; further columns are ignored. Words are runs of non-space characters, A-Z as a-z.
@@ -35,9 +36,9 @@ ALPHA = 0.4
 LEAST = 2
 BATCH = 16_000_000
 #: n-grams of a part, at most, counted with their repetitions.
-PART = 8_000_000
+PART = 3_000_000
 BITS = 48
-MEMO = 500_000
+MEMO = 250_000
 
 
 class _WordHashes(dict):
@@ -52,7 +53,7 @@ _HASHES = _WordHashes()
 _A, _B, _C = (np.uint64(x) for x in (0x9E3779B97F4A7C15, 0xBF58476D1CE4E5B9, 0x94D049BB133111EB))
 
 
-def ngrams(text: bytes, order: int) -> list[np.ndarray]:
+def ngrams(text: bytes, order: int, bits: int = BITS) -> list[np.ndarray]:
     """For n from 1 to order the hashes of the text's n-grams in their places."""
     words = text.lower().split()
     h = np.fromiter(map(_HASHES.__getitem__, words), np.uint64, len(words))
@@ -62,7 +63,7 @@ def ngrams(text: bytes, order: int) -> list[np.ndarray]:
         run = (run[:k] << np.uint64(23) | run[:k] >> np.uint64(41)) * _B + h[len(h) - k :] * _A
         z = run ^ run >> np.uint64(30)
         z = z * _C
-        out.append((z ^ z >> np.uint64(31)) >> np.uint64(64 - BITS))
+        out.append((z ^ z >> np.uint64(31)) >> np.uint64(64 - bits))
     return out
 
 
@@ -84,6 +85,27 @@ def _unpacked(data: bytes, n: int) -> np.ndarray:
     return np.ascontiguousarray(out.T).view("<u8").ravel()
 
 
+def _dealt(grams: np.ndarray, parts: int) -> tuple[np.ndarray, np.ndarray]:
+    """The places of n-grams by part, and where each part's begin. Numbers of parts in two bytes are sorted by radix."""
+    part = (grams % np.uint64(parts)).astype(np.uint16 if parts <= 65536 else np.int64)
+    by = np.argsort(part, kind="stable")
+    ends = np.zeros(parts + 1, np.int64)
+    np.cumsum(np.bincount(part, minlength=parts), out=ends[1:])
+    return by.astype(np.uint32) if len(by) < 1 << 32 else by, ends
+
+
+def _ranked(grams: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """For each n-gram its place among the different ones in ascending order, and where the first of each stands."""
+    order = np.argsort(grams)
+    ascending = grams[order]
+    fresh = np.empty(len(grams), bool)
+    fresh[:1] = True
+    np.not_equal(ascending[1:], ascending[:-1], out=fresh[1:])
+    rank = np.empty(len(grams), np.int64)
+    rank[order] = np.cumsum(fresh) - 1
+    return rank, order[fresh]
+
+
 def _texts(column) -> list[bytes]:
     return [t or b"" for t in column.cast(pa.binary()).to_pylist()]
 
@@ -95,7 +117,7 @@ def _opened(blob: bytes) -> pa.Table:
     return pa.ipc.open_stream(blob).read_all()
 
 
-def _asked(order: int, parts: int):
+def _asked(order: int, parts: int, bits: int):
     """The n-grams of each batch, by part."""
     schema = pa.schema([("batch", pa.int64()), ("part", pa.int32()), ("n", pa.int32()), ("grams", pa.binary()), ("counts", pa.binary())])
 
@@ -103,17 +125,19 @@ def _asked(order: int, parts: int):
         for some in batches:
             for r in range(some.num_rows):
                 batch = some.column("batch")[r].as_py()
-                found = [np.concatenate(ngrams(t, order)) for t in _opened(some.column("blob")[r].as_py()).column("text").to_pylist()]
-                grams, counts = np.unique(np.concatenate(found), return_counts=True)
+                found = [np.concatenate(ngrams(t, order, bits)) for t in _opened(some.column("blob")[r].as_py()).column("text").to_pylist()]
+                every = np.concatenate(found)
                 del found
-                part = (grams % np.uint64(parts)).astype(np.int64)
-                by = np.argsort(part, kind="stable")
-                ends = np.searchsorted(part[by], np.arange(parts + 1))
+                every.sort()
+                first = np.flatnonzero(np.concatenate([np.ones(min(1, len(every)), bool), every[1:] != every[:-1]]))
+                grams, counts = every[first], np.diff(first, append=len(every)).astype(np.uint64)
+                del every, first
+                by, ends = _dealt(grams, parts)
                 rows = []
                 for p in range(parts):
                     mine = by[ends[p] : ends[p + 1]]
                     if len(mine):
-                        rows.append((batch, p, len(mine), _packed(np.diff(grams[mine] // np.uint64(parts), prepend=np.uint64(0))), _packed(counts[mine].astype(np.uint64))))
+                        rows.append((batch, p, len(mine), _packed(np.diff(grams[mine] // np.uint64(parts), prepend=np.uint64(0))), _packed(counts[mine])))
                 if rows:
                     yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*rows, strict=True), schema, strict=True)], schema=schema)
         pa.default_memory_pool().release_unused()
@@ -126,22 +150,19 @@ def _answered(parts: int):
     schema = pa.schema([("batch", pa.int64()), ("part", pa.int32()), ("n", pa.int32()), ("counts", pa.binary())])
 
     def run(table: pa.Table) -> pa.Table:
-        asked: dict[int, list[np.ndarray]] = {}
-        grams, counts = [], []
-        for b, n, g, c in zip(*(table.column(x).to_pylist() for x in ("batch", "n", "grams", "counts")), strict=True):
-            mine = np.cumsum(_unpacked(g, n))
-            asked.setdefault(b, []).append(mine)
-            grams.append(mine)
-            counts.append(_unpacked(c, n).astype(np.int64))
-        grams, counts = np.concatenate(grams), np.concatenate(counts)
-        order = np.argsort(grams, kind="stable")
-        grams, counts = grams[order], counts[order]
-        first = np.flatnonzero(np.r_[True, grams[1:] != grams[:-1]])
-        total, known = np.add.reduceat(counts, first), grams[first]
-        rows = []
-        for b, mine in asked.items():
-            own = np.unique(np.concatenate(mine))
-            rows.append((b, table.column("part")[0].as_py(), len(own), _packed(total[np.searchsorted(known, own)].astype(np.uint64))))
+        # A batch has one row for a part, with different n-grams in ascending order.
+        names, sizes = table.column("batch").to_pylist(), table.column("n").to_pylist()
+        grams = np.concatenate([np.cumsum(_unpacked(g, n)) for n, g in zip(sizes, table.column("grams").to_pylist(), strict=True)])
+        rank, first = _ranked(grams)
+        del grams
+        total, at = np.zeros(len(first), np.int64), 0
+        for n, c in zip(sizes, table.column("counts").to_pylist(), strict=True):
+            total[rank[at : at + n]] += _unpacked(c, n).astype(np.int64)
+            at += n
+        rows, at, part = [], 0, table.column("part")[0].as_py()
+        for b, n in zip(names, sizes, strict=True):
+            rows.append((b, part, n, _packed(total[rank[at : at + n]].astype(np.uint64))))
+            at += n
         return pa.table([pa.array(c, f.type) for c, f in zip(zip(*rows, strict=True), schema, strict=True)], schema=schema)
 
     return run
@@ -184,50 +205,49 @@ def _blobs(size: int):
     return run
 
 
-def _scored(order: int, parts: int, total: int, alpha: float, least: int):
+def _scored(order: int, parts: int, total: int, alpha: float, least: int, bits: int):
     schema = pa.schema([("doc_id", pa.int64()), ("n_words", pa.int64()), ("score", pa.float64())])
 
     def run(blobs: pa.Table, answers: pa.Table) -> pa.Table:
         # A batch has one blob.
         docs = _opened(blobs.column("blob")[0].as_py())
-        found = [ngrams(t, order) for t in docs.column("text").to_pylist()]
+        found = [ngrams(t, order, bits) for t in docs.column("text").to_pylist()]
+        sizes = [len(f[0]) for f in found]
         every = np.concatenate([g for f in found for g in f])
-        part = (every % np.uint64(parts)).astype(np.uint16 if parts <= 65536 else np.int64)
-        by = np.argsort(part, kind="stable")
-        at = np.searchsorted(part[by], np.arange(parts + 1))
+        del found
+        by, at = _dealt(every, parts)
         counts = np.zeros(len(every), np.int64)
         for p, n, c in zip(*(answers.column(x).to_pylist() for x in ("part", "n", "counts")), strict=True):
-            # A part's answers stand in the order of its hashes.
+            # A part's answers stand in the order of its n-grams.
             mine = by[at[p] : at[p + 1]]
-            grams = every[mine]
-            counts[mine] = _unpacked(c, n).astype(np.int64)[np.searchsorted(np.unique(grams), grams)]
+            counts[mine] = _unpacked(c, n).astype(np.int64)[_ranked(every[mine])[0]]
+        del every, by
         scores, at = [], 0
-        for f in found:
-            size = len(f[0])
+        for size in sizes:
             got = []
-            for g in f:
-                got.append(counts[at : at + len(g)])
-                at += len(g)
+            for n in range(order):
+                got.append(counts[at : at + max(0, size - n)])
+                at += len(got[-1])
             value = got[0] / max(1, total)
             for n in range(2, order + 1):
                 # An n-gram ends at place n - 1 or later; its context is the (n-1)-gram that ends one place before.
                 c, context = got[n - 1], got[n - 2][: max(0, size - n + 1)]
                 value[n - 1 :] = np.where(c >= least, c / np.maximum(context, 1), alpha * value[n - 1 :])
             scores.append(float(np.log(value).sum()) if size else 0.0)
-        return pa.table([docs.column("doc_id"), pa.array([len(f[0]) for f in found], pa.int64()), pa.array(scores, pa.float64())], schema=schema)
+        return pa.table([docs.column("doc_id"), pa.array(sizes, pa.int64()), pa.array(scores, pa.float64())], schema=schema)
 
     return run
 
 
-def scores(docs: DataFrame, order: int = ORDER, alpha: float = ALPHA, least: int = LEAST, batch: int = BATCH) -> DataFrame:
+def scores(docs: DataFrame, order: int = ORDER, alpha: float = ALPHA, least: int = LEAST, batch: int = BATCH, bits: int = BITS) -> DataFrame:
     """doc_id, n_words, score (sum of natural logs) and mean_score of every row."""
     spark = docs.sparkSession
     own = docs.select("doc_id", "text")
     words = own.agg(F.sum(n_words(F.col("text")))).first()[0]
     parts = max(1, int(spark.conf.get("spark.sql.shuffle.partitions")), (words or 0) * order // PART)
     blobs = written(own.mapInArrow(_blobs(batch), _BLOB), "lm-batches")
-    answers = blobs.mapInArrow(_asked(order, parts), _ASK).groupBy("part").applyInArrow(_answered(parts), "batch long, part int, n int, counts binary")
-    out = blobs.groupBy("batch").cogroup(answers.groupBy("batch")).applyInArrow(_scored(order, parts, words or 0, alpha, least), "doc_id long, n_words long, score double")
+    answers = blobs.mapInArrow(_asked(order, parts, bits), _ASK).groupBy("part").applyInArrow(_answered(parts), "batch long, part int, n int, counts binary")
+    out = blobs.groupBy("batch").cogroup(answers.groupBy("batch")).applyInArrow(_scored(order, parts, words or 0, alpha, least, bits), "doc_id long, n_words long, score double")
     return out.withColumn("mean_score", F.when(F.col("n_words") > 0, F.col("score") / F.col("n_words")))
 
 
