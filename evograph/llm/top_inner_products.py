@@ -2,14 +2,16 @@
 
 Components are integers, floor(64 x). The vectors are dealt out by ranges of descending length and packed in blocks of BLOCK
 rows. Their Gram matrix (dimension squared numbers, whatever the input) gives an orthogonal rotation that puts
-most of an inner product into its first few terms. A query starts with the k-th best score in the block of the
+most of an inner product into its first few terms. A query starts with the k-th best score among the BLOCK
 longest vectors as its threshold. In every other block it first drops all vectors that are too short
 (length times the query's length is below the threshold), then those whose first HEAD rotated terms plus the product of the residual
 lengths stay below it; only what is left is scored exactly, in integers. Bounds have a margin for rounding, and
 ties with the threshold are kept, so nothing that belongs to the result is lost.
 
 Blocks of queries meet blocks of vectors through an equi-join on a group number: the vectors move once, the (fewer)
-queries once for each group. A task holds one block of either and k results for each query.
+queries once for each group. Queries are packed by length, too, and the join has a condition: a pair of blocks goes no
+further if the longest vector of the one times the longest query of the other stays below every threshold of that block's queries. A task
+holds one block of either and k results for each query.
 
 Defined results: null vectors and vectors with null or non-finite components take no part; shorter vectors count as
 padded with zeros; a row with the query's own id is never its candidate; repeated rows are candidates of their own and, as queries, answered
@@ -20,6 +22,7 @@ Null ids are never queries and rank last among ties. Further columns are ignored
 from __future__ import annotations
 
 from collections.abc import Iterator
+from itertools import accumulate
 
 import numpy as np
 import pyarrow as pa
@@ -32,6 +35,8 @@ from evograph.llm.common import written
 BLOCK = 4096
 QUERY_BLOCK = 512
 HEAD = 16
+#: Queries whose results a task gathers at a time.
+HELD = 16 * QUERY_BLOCK
 NO_ID = np.iinfo(np.int64).max
 
 _BLOCK = "block long, n int, longest double, ids binary, vectors binary"
@@ -156,11 +161,16 @@ def top(table: DataFrame, is_query: Column, k: int = 20, groups: int | None = No
     rotation = np.ascontiguousarray(np.linalg.eigh(gram(vecs, dim))[1][:, ::-1])
     order = F.col("norm2").desc(), F.col("vec_id")
     blocks = written(vecs.repartitionByRange(*order).sortWithinPartitions(*order).select("vec_id", "v").mapInArrow(_packed(BLOCK, dim), _BLOCK), "topk-blocks")
-    first = blocks.orderBy(F.desc("longest"), "block").limit(1).collect()  # one block
-    queries = vecs.where(F.coalesce(is_query & F.col("vec_id").isNotNull(), F.lit(False))).select("vec_id", "v")
+    # The longest vectors, as many as a block holds: blocks are smaller where there are more partitions than blocks' worth of rows.
+    sizes = blocks.select("block", "n", "longest").orderBy(F.desc("longest"), "block").limit(BLOCK).collect()
+    taken = [r["block"] for r, upto in zip(sizes, accumulate(r["n"] for r in sizes), strict=True) if upto <= max(BLOCK, sizes[0]["n"])]
+    first = sorted(blocks.where(F.col("block").isin(taken)).select("longest", "block", "ids", "vectors").collect(), key=lambda r: (-r["longest"], r["block"])) if taken else []
+    queries = vecs.where(F.coalesce(is_query & F.col("vec_id").isNotNull(), F.lit(False)))
     n = queries.count()
-    packed = queries.repartition(max(1, -(-n // QUERY_BLOCK))).mapInArrow(_packed(QUERY_BLOCK, dim), _BLOCK)
-    head_ids, head = (np.frombuffer(first[0]["ids"], np.int64), np.frombuffer(first[0]["vectors"]).reshape(-1, dim)) if first else (np.empty(0, np.int64), np.empty((0, dim)))
+    by_length = queries.repartitionByRange(max(1, -(-n // QUERY_BLOCK)), *order).sortWithinPartitions(*order).select("vec_id", "v")
+    packed = by_length.mapInArrow(_packed(QUERY_BLOCK, dim), _BLOCK)
+    head_ids = np.concatenate([np.empty(0, np.int64), *(np.frombuffer(r["ids"], np.int64) for r in first)])
+    head = np.concatenate([np.empty((0, dim)), *(np.frombuffer(r["vectors"]).reshape(-1, dim) for r in first)])
 
     def started(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         """Each block of queries with its thresholds."""
@@ -168,11 +178,11 @@ def top(table: DataFrame, is_query: Column, k: int = 20, groups: int | None = No
             for r in batch.to_pylist():
                 best = _Best(np.frombuffer(r["ids"], np.int64), np.frombuffer(r["vectors"]).reshape(-1, dim), rotation, k)
                 best.add(head_ids, head)
-                yield pa.RecordBatch.from_pydict({"q_block": [r["block"]], "q_ids": [r["ids"]], "q": [r["vectors"]], "least": [best.least.tobytes()]})
+                yield pa.RecordBatch.from_pydict({"q_block": [r["block"]], "q_ids": [r["ids"]], "q": [r["vectors"]], "least": [best.least.tobytes()], "q_longest": [r["longest"]], "lowest": [float(best.least.min())]})
 
-    asked = written(packed.mapInArrow(started, "q_block long, q_ids binary, q binary, least binary"), "topk-queries")
+    asked = written(packed.mapInArrow(started, "q_block long, q_ids binary, q binary, least binary, q_longest double, lowest double"), "topk-queries")
     groups = groups or max(1, int(spark.conf.get("spark.sql.shuffle.partitions")))
-    dealt = blocks.select("ids", "vectors", F.pmod(F.xxhash64("block"), F.lit(groups)).alias("g")).repartition(groups, "g")
+    dealt = blocks.select("ids", "vectors", "longest", F.pmod(F.xxhash64("block"), F.lit(groups)).alias("g")).repartition(groups, "g")
     spread = asked.withColumn("g", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(groups - 1).cast("long")))).repartition(groups, "g")
 
     def scored(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -189,14 +199,18 @@ def top(table: DataFrame, is_query: Column, k: int = 20, groups: int | None = No
             for r in batch.to_pylist():
                 key = r["q_block"]
                 if key not in running:
-                    if len(running) >= 16:
+                    while running and sum(len(x.q) for x in running.values()) >= HELD:
                         yield out(next(iter(running)))
                     running[key] = _Best(np.frombuffer(r["q_ids"], np.int64), np.frombuffer(r["q"]).reshape(-1, dim), rotation, k, np.frombuffer(r["least"]))
                 running[key].add(np.frombuffer(r["ids"], np.int64), np.frombuffer(r["vectors"]).reshape(-1, dim))
         for key in list(running):
             yield out(key)
 
-    found = dealt.join(spread, "g").drop("g").mapInArrow(scored, "q_block long, q_row int, query_id long, vec_id long, score long")
+    # The margin is that of the bounds within a block.
+    reach = F.col("longest") * F.col("q_longest")
+    met = dealt.join(spread, "g").where(reach >= F.col("lowest") - 1e-9 * (1 + reach)).select("ids", "vectors", "q_block", "q_ids", "q", "least")
+    # Written, as it reads blocks of two megabytes: `written` sends a few of them to Python at a time.
+    found = written(met.mapInArrow(scored, "q_block long, q_row int, query_id long, vec_id long, score long"), "topk-found")
     place = F.row_number().over(W.partitionBy("q_block", "q_row").orderBy(F.desc("score"), "vec_id"))
     best = found.withColumn("rank", place).where(F.col("rank") <= k)
     return best.select("query_id", "rank", F.when(F.col("vec_id") != int(NO_ID), F.col("vec_id")).alias("vec_id"), "score")
