@@ -34,7 +34,7 @@ from evograph.llm.common import n_words, written
 ORDER = 3
 ALPHA = 0.4
 LEAST = 2
-BATCH = 16_000_000
+BATCH = 10_000_000
 #: n-grams of a part, at most, counted with their repetitions.
 PART = 3_000_000
 BITS = 48
@@ -87,7 +87,9 @@ def _unpacked(data: bytes, n: int) -> np.ndarray:
 
 def _dealt(grams: np.ndarray, parts: int) -> tuple[np.ndarray, np.ndarray]:
     """The places of n-grams by part, and where each part's begin. Numbers of parts in two bytes are sorted by radix."""
-    part = (grams % np.uint64(parts)).astype(np.uint16 if parts <= 65536 else np.int64)
+    part = np.empty(len(grams), np.uint16 if parts <= 65536 else np.int64)
+    for at in range(0, len(grams), 1 << 20):
+        part[at : at + (1 << 20)] = grams[at : at + (1 << 20)] % np.uint64(parts)
     by = np.argsort(part, kind="stable")
     ends = np.zeros(parts + 1, np.int64)
     np.cumsum(np.bincount(part, minlength=parts), out=ends[1:])
@@ -130,7 +132,8 @@ def _asked(order: int, parts: int, bits: int):
                 del found
                 every.sort()
                 first = np.flatnonzero(np.concatenate([np.ones(min(1, len(every)), bool), every[1:] != every[:-1]]))
-                grams, counts = every[first], np.diff(first, append=len(every)).astype(np.uint64)
+                grams = every[first]
+                counts = np.diff(first, append=len(every)).view(np.uint64)
                 del every, first
                 by, ends = _dealt(grams, parts)
                 rows = []
