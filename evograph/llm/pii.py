@@ -20,6 +20,7 @@ Patterns use no repeated groups over unbounded text, so that very long runs neit
 from __future__ import annotations
 
 import math
+from functools import reduce
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -56,16 +57,16 @@ MARK = "\x01"
 _WORDS = r"[A-Za-z0-9._%+\x01-]"
 PATTERNS = {
     "email": rf"(?:(?<!{_WORDS})|\G){_WORDS}++@[A-Za-z0-9-]++\x01[A-Za-z0-9\x01-]++",
-    "ip": r"(?<![0-9])[0-9]++\.[0-9]++\.[0-9]++\.[0-9]++",
+    "ip": r"(?=[0-9])(?<![0-9])[0-9]++\.[0-9]++\.[0-9]++\.[0-9]++",
     "card": r"[0-9][0-9\x01]{13,}+",
     "phone": r"\+[0-9][\x20().0-9-]{8,}[0-9]",
-    "idnum": r"(?<![0-9A-Za-z.+-])\(?[0-9]{3}\)?[ .-][0-9]{2,3}[ .-][0-9]{4}(?![0-9A-Za-z-])",
-    "iban": r"(?<![0-9A-Za-z])[A-Z]{2}[0-9]{2}[A-Z0-9]{11,30}(?![0-9A-Za-z])",
+    "idnum": r"(?=[(0-9])(?<![0-9A-Za-z.+-])\(?[0-9]{3}\)?[ .-][0-9]{2,3}[ .-][0-9]{4}(?![0-9A-Za-z-])",
+    "iban": r"(?=[A-Z])(?<![0-9A-Za-z])[A-Z]{2}[0-9]{2}[A-Z0-9]{11,30}(?![0-9A-Za-z])",
     "spoken": r"(?<![A-Za-z0-9._-])[A-Za-z0-9._-]{1,64}+ ?(?:\(at\)|\[at\]) ?[A-Za-z0-9-]{1,63}+ ?(?:\(dot\)|\[dot\]|\.) ?[A-Za-z]{2,12}(?![A-Za-z0-9])",
-    "person": rf"(?<![\p{{L}}0-9])(?:(?:{TITLES})\.? |(?:{'|'.join(FIRST_NAMES)}) )\p{{Lu}}\p{{Ll}}{{1,30}}(?: \p{{Lu}}\p{{Ll}}{{1,30}})?(?![\p{{L}}0-9])",
+    "person": rf"(?=\p{{Lu}})(?<![\p{{L}}0-9])(?:(?:{TITLES})\.? |(?:{'|'.join(FIRST_NAMES)}) )\p{{Lu}}\p{{Ll}}{{1,30}}(?: \p{{Lu}}\p{{Ll}}{{1,30}})?(?![\p{{L}}0-9])",
 }
-#: A text without this holds no match of the kind.
-NEEDS = {"email": "@", "phone": "+", "ip": ".", "spoken": "at"}
+#: A text without any of these holds no match of the kind. Patterns look at one character first, before lists of words or what stands before it.
+NEEDS = {"email": ("@",), "phone": ("+",), "ip": (".",), "spoken": ("(at)", "[at]")}
 
 
 def _marked(text: Column, between: str) -> Column:
@@ -147,7 +148,8 @@ def candidates(docs: DataFrame, keep: tuple[str, ...] = ("doc_id",)) -> DataFram
         "s_email": F.when(F.contains(F.col("t"), F.lit("@")), seen["email"]),
         "s_card": F.when(F.col("t").rlike("[0-9]" + r"[\x20-]?[0-9]" * 13), seen["card"]),
     })
-    source = {k: F.col(f"s_{k}") if k in seen else F.when(F.contains(F.col("t"), F.lit(NEEDS[k])), F.col("t")) if k in NEEDS else F.col("t") for k in KINDS}
+    needed = lambda k: reduce(lambda a, b: a | b, (F.contains(F.col("t"), F.lit(x)) for x in NEEDS[k]))
+    source = {k: F.col(f"s_{k}") if k in seen else F.when(needed(k), F.col("t")) if k in NEEDS else F.col("t") for k in KINDS}
     df = df.withColumns({f"m_{k}": F.regexp_extract_all(source[k], F.lit(PATTERNS[k]), F.lit(0)) for k in KINDS})
     df = df.withColumns({f"p_{k}": F.when(F.size(f"m_{k}") > 0, F.split(source[k], PATTERNS[k], -1)) for k in KINDS})
 
