@@ -85,6 +85,21 @@ def _unpacked(data: bytes, n: int) -> np.ndarray:
     return np.ascontiguousarray(out.T).view("<u8").ravel()
 
 
+def _every(texts: list[bytes], order: int, bits: int) -> tuple[np.ndarray, list[int]]:
+    """The n-grams of all texts, one text after the other, and the texts' numbers of words.
+
+    They go straight to their places in one array, whose unused end takes no memory: a text has no more words than half of its characters and one.
+    """
+    out, at, sizes = np.empty(order * sum(len(t) // 2 + 1 for t in texts), np.uint64), 0, []
+    for t in texts:
+        found = ngrams(t, order, bits)
+        sizes.append(len(found[0]))
+        for g in found:
+            out[at : at + len(g)] = g
+            at += len(g)
+    return out[:at], sizes
+
+
 def _dealt(grams: np.ndarray, parts: int) -> tuple[np.ndarray, np.ndarray]:
     """The places of n-grams by part, and where each part's begin. Numbers of parts in two bytes are sorted by radix."""
     part = np.empty(len(grams), np.uint16 if parts <= 65536 else np.int64)
@@ -127,9 +142,7 @@ def _asked(order: int, parts: int, bits: int):
         for some in batches:
             for r in range(some.num_rows):
                 batch = some.column("batch")[r].as_py()
-                found = [np.concatenate(ngrams(t, order, bits)) for t in _opened(some.column("blob")[r].as_py()).column("text").to_pylist()]
-                every = np.concatenate(found)
-                del found
+                every, _ = _every(_opened(some.column("blob")[r].as_py()).column("text").to_pylist(), order, bits)
                 every.sort()
                 first = np.flatnonzero(np.concatenate([np.ones(min(1, len(every)), bool), every[1:] != every[:-1]]))
                 grams = every[first]
@@ -214,10 +227,7 @@ def _scored(order: int, parts: int, total: int, alpha: float, least: int, bits:
     def run(blobs: pa.Table, answers: pa.Table) -> pa.Table:
         # A batch has one blob.
         docs = _opened(blobs.column("blob")[0].as_py())
-        found = [ngrams(t, order, bits) for t in docs.column("text").to_pylist()]
-        sizes = [len(f[0]) for f in found]
-        every = np.concatenate([g for f in found for g in f])
-        del found
+        every, sizes = _every(docs.column("text").to_pylist(), order, bits)
         by, at = _dealt(every, parts)
         counts = np.zeros(len(every), np.int64)
         for p, n, c in zip(*(answers.column(x).to_pylist() for x in ("part", "n", "counts")), strict=True):
