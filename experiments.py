@@ -72,7 +72,7 @@ def copies_once(cores: int, numbers: list[int]) -> dict:
     return out
 
 
-def by_cores(name: str, numbers: list[int], cores: tuple[int, ...] = (1, 2, 4, 8)) -> dict:
+def by_cores(name: str, numbers: list[int], cores: tuple[int, ...] = (1, 4, 8)) -> dict:
     """Each number of cores is a session of its own, and so a process."""
     out = {}
     for n in cores:
