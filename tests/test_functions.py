@@ -2,11 +2,13 @@
 
 from __future__ import annotations
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
 from evograph.functions import periods, text
 from evograph.operators import align, diversity, topics
+from evograph.plans import registry
 from evograph.streaming import stream
 
 SF = "/root/testdata/sf0.001"
@@ -90,3 +92,23 @@ def test_plans_push_down_and_have_no_product(spark):
     docs = spark.read.parquet(f"{SF}/documents.parquet")
     plan = text.doc_terms(text.prepared(docs.withColumn("pub_year", F.lit(1)).where("doc_id > 5")))._jdf.queryExecution().toString()
     assert "PushedFilters: [IsNotNull(doc_id), GreaterThan(doc_id,5)]" in plan and "CartesianProduct" not in plan and "Python" not in plan and "n_chars" not in plan.split("Physical Plan")[1]
+
+
+def test_cosines_by_blocks_equal_those_by_terms(spark, monkeypatch):
+    rng = np.random.default_rng(3)
+    rows = [(p * 2**32 + i, f"t{t}", float(rng.random())) for p in (0, 1, 2, 4) for i in range(9) for t in rng.choice(12, 3, replace=False)]
+    rows += [(2**32 + 50, "t1", float("nan")), (2**32 + 51, "t2", float("inf")), (2**32 + 51, "t3", 1.0), (2 * 2**32 + 52, "t3", float("inf")), (2 * 2**32 + 52, "t1", 0.5), (2**32 + 53, "none", 1.0)]
+    weights = spark.createDataFrame(rows, "topic_id long, term string, weight double")
+    shown = lambda df: sorted((r.t1, r.t2, str(r.sim)) for r in df.collect())
+    monkeypatch.setattr(align, "WIDTH", 5)
+    want = shown(align.cut(align.cosine(weights), 0.2))
+    assert want and any(x[2] == "nan" for x in want)
+    assert shown(align.cosine_blocks(weights, 0.2)) == shown(align.cosine_blocks(weights, 0.2, 4)) == want
+    with pytest.raises(ValueError):
+        align.cosine_blocks(weights, 0.0)
+
+
+def test_vector_graph_makes_no_row_for_each_shared_term(spark):
+    """A join on terms has some 16 rows for each pair of vectors."""
+    plan = registry.QUERIES["vector_graph"](spark, "/root/testdata/sf0.001")._jdf.queryExecution().executedPlan().toString()
+    assert "SortMergeJoin" not in plan and "BroadcastHashJoin" not in plan
