@@ -2,7 +2,11 @@
 
 from __future__ import annotations
 
+import os
+import tempfile
+
 import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
@@ -112,3 +116,30 @@ def test_vector_graph_makes_no_row_for_each_shared_term(spark):
     """A join on terms has some 16 rows for each pair of vectors."""
     plan = registry.QUERIES["vector_graph"](spark, "/root/testdata/sf0.001")._jdf.queryExecution().executedPlan().toString()
     assert "SortMergeJoin" not in plan and "BroadcastHashJoin" not in plan
+
+
+def test_lda_streams_a_period_of_many_batches(spark, monkeypatch):
+    """All terms and counts get there, whatever the batches; the largest period has no bound but its task's files."""
+    doc = np.repeat(np.arange(40), 3)
+    rows = [(int(d), 7, f"w{(d + i) % 11}", 1 + i) for i, d in enumerate(doc)]
+    batches = [pa.RecordBatch.from_pylist([dict(zip(("doc_id", "period", "term", "tf"), r, strict=True)) for r in rows[i:i + 5]]) for i in range(0, len(rows), 5)]
+    monkeypatch.setattr(topics, "ENCODED", 12)
+    with open(os.devnull, "wb") as none, tempfile.TemporaryFile() as word_to, tempfile.TemporaryFile() as count_to:
+        words = topics._encoded(iter(batches), none, word_to, count_to).to_pylist()
+        for f in (word_to, count_to):
+            f.seek(0)
+        assert [words[i] for i in np.fromfile(word_to, np.int32)] == [r[2] for r in rows] and np.fromfile(count_to, np.float32).tolist() == [r[3] for r in rows]
+    monkeypatch.setattr(topics, "CELLS", 64)  # several groups of documents
+    parts = topics._variational(doc, np.array([words.index(r[2]) for r in rows]), np.array([r[3] for r in rows], "f"), len(words), 4, 3, 1)
+    monkeypatch.setattr(topics, "CELLS", 10**6)
+    whole = topics._variational(doc, np.array([words.index(r[2]) for r in rows]), np.array([r[3] for r in rows], "f"), len(words), 4, 3, 1)
+    assert abs(parts.sum() - sum(r[3] for r in rows) - len(words)) < 1e-2 and abs(whole.sum() - parts.sum()) < 1e-2
+    assert topics.LOCAL_ROWS >= 200_000_000
+
+
+def test_lda_holds_no_model_on_the_driver(spark, monkeypatch):
+    monkeypatch.setattr(topics, "_mllib", None)
+    terms = spark.createDataFrame([(d, d % 2, f"w{(d * 3 + i) % 7}", 1 + i) for d in range(12) for i in range(3)], "doc_id long, period int, term string, tf long")
+    found = topics.lda_numbers(terms, [2, 3], 2).groupBy("k", "topic_id").agg(F.sum("weight").alias("s"), F.count("*").alias("n")).collect()
+    assert sorted(r.k for r in found) == [2] * 4 + [3] * 6 and all(r.s <= 1 + 1e-9 and r.n == 7 for r in found)
+    assert topics.lda(terms, terms.select("term").distinct(), 2, 2).select("topic_id").distinct().count() == 4
