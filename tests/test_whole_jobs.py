@@ -123,3 +123,11 @@ def test_kept_tables_can_be_forgotten(spark):
     shared.forget(df)
     with pytest.raises(Exception, match="FileNotFound"):
         shared.stored_bytes(spark, df._evograph_folder)
+
+
+def test_grids_kinds_and_bounds_come_from_given_tables(spark):
+    n = spark.read.parquet(f"{SF}/lineitem.parquet").count()
+    made = {q: entry.queries()[q](spark, SF) for q in ("beta_grid", "mono_table", "mono_published", "size_bounds")}
+    assert made["mono_published"].agg(F.sum("n")).first()[0] == n and made["mono_table"].agg(F.sum("n")).first()[0] == 13 * n
+    assert [r.corpus for r in made["size_bounds"].orderBy("corpus").collect()] == ["A", "N", "R"]
+    assert [r.beta_idx for r in made["beta_grid"].orderBy("beta_idx").collect()] == list(range(31)) and made["beta_grid"].agg(F.max("n")).first()[0] > 0
