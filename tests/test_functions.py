@@ -11,7 +11,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from evograph.functions import periods, text
-from evograph.operators import align, diversity, topics
+from evograph.operators import align, closure, diversity, topics
 from evograph.plans import registry
 from evograph.streaming import stream
 
@@ -143,3 +143,14 @@ def test_lda_holds_no_model_on_the_driver(spark, monkeypatch):
     found = topics.lda_numbers(terms, [2, 3], 2).groupBy("k", "topic_id").agg(F.sum("weight").alias("s"), F.count("*").alias("n")).collect()
     assert sorted(r.k for r in found) == [2] * 4 + [3] * 6 and all(r.s <= 1 + 1e-9 and r.n == 7 for r in found)
     assert topics.lda(terms, terms.select("term").distinct(), 2, 2).select("topic_id").distinct().count() == 4
+
+
+def test_closure_counts_by_blocks_equal_the_single_pass(spark):
+    rng = np.random.default_rng(5)
+    rows = [(p * 2**32 + i, f"t{t}", float(rng.random())) for p in (0, 1, 2, 3, 5, 6) for i in range(12) for t in rng.choice(9, 3, replace=False)]
+    weights, betas = spark.createDataFrame(rows, "topic_id long, term string, weight double"), [0.3, 0.7, 0.95]
+    closed = align.cut_all(closure.bottleneck(align.cosine(weights), betas[0]), betas, "w")
+    want = sorted((r.beta_idx, r["count"]) for r in closed.groupBy("beta_idx").count().collect())
+    assert len(want) == 3 and want[0][1] > want[2][1]
+    for block in (None, 5):
+        assert sorted((r.beta_idx, r.n) for r in closure.counted_by_blocks(weights, betas, block).collect()) == want
