@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import os
 import tempfile
+import tracemalloc
 
 import numpy as np
 import pyarrow as pa
@@ -137,6 +138,46 @@ def test_lda_streams_a_period_of_many_batches(spark, monkeypatch):
     assert topics.LOCAL_ROWS >= 200_000_000
 
 
+def test_lda_holds_no_table_of_terms_in_memory(monkeypatch):
+    """Tables of terms and of documents times topics are in files; memory is what some groups of counts take."""
+    rng = np.random.default_rng(2)
+    doc, word = np.arange(400).repeat(50), np.r_[np.arange(20_000, dtype=np.int32)]
+    monkeypatch.setattr(topics, "CELLS", 40_000)
+    tracemalloc.start()
+    try:
+        found = topics._variational(doc, rng.permutation(word), np.ones(len(doc), "f"), len(word), 150, 2, 1)
+        most = tracemalloc.get_traced_memory()[1]
+    finally:
+        tracemalloc.stop()
+    assert most < found.nbytes / 2 and abs(found.sum(dtype=float) - len(doc) - len(word)) < 1
+
+
+@pytest.mark.parametrize("cells", [64, 10**6])
+def test_lda_rounds_equal_plain_ones(monkeypatch, cells):
+    """Document by document, in one table, as the method is stated; documents and terms of one size are taken together in the operator."""
+    rng, k, n_words, rounds = np.random.default_rng(4), 3, 30, 4
+    sizes = [1, 5, 5, 30, 2, 5, 1, 12]
+    doc = np.arange(len(sizes)).repeat(sizes)
+    word = np.concatenate([np.sort(rng.permutation(n_words)[:n]) for n in sizes]).astype(np.int32)
+    count = rng.integers(1, 6, len(doc)).astype(np.float32)
+    table = topics._variational(doc, word, count, n_words, k, 0, 1).astype(float)  # where it starts
+    for _ in range(rounds):
+        beta, found = np.exp(topics._digamma(table) - topics._digamma(table.sum(0))), np.zeros((n_words, k))
+        for d in range(len(sizes)):
+            w, c, of_doc = word[doc == d], count[doc == d], np.ones(k)
+            for _ in range(topics.INNER):
+                theta = np.exp(topics._digamma(of_doc) - topics._digamma(of_doc.sum()))
+                share = c / (beta[w] @ theta)
+                of_doc = 1 / k + theta * (share @ beta[w])
+            found[w] += share[:, None] * theta
+        table = 1 / k + beta * found
+    monkeypatch.setattr(topics, "CELLS", cells)
+    assert np.allclose(topics._variational(doc, word, count, n_words, k, rounds, 1), table, rtol=1e-3, atol=1e-4)
+    rows, values, total = topics._best(table.round(1), 7)
+    want = np.argsort(-table.round(1), 0, kind="stable")[:7]
+    assert (rows == want).all() and (values == np.take_along_axis(table.round(1), want, 0)).all() and np.allclose(total, table.round(1).sum(0))
+
+
 def test_lda_holds_no_model_on_the_driver(spark, monkeypatch):
     monkeypatch.setattr(topics, "_mllib", None)
     terms = spark.createDataFrame([(d, d % 2, f"w{(d * 3 + i) % 7}", 1 + i) for d in range(12) for i in range(3)], "doc_id long, period int, term string, tf long")
