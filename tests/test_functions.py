@@ -195,3 +195,37 @@ def test_closure_counts_by_blocks_equal_the_single_pass(spark):
     assert len(want) == 3 and want[0][1] > want[2][1]
     for block in (None, 5):
         assert sorted((r.beta_idx, r.n) for r in closure.counted_by_blocks(weights, betas, block).collect()) == want
+
+
+def test_closure_counts_move_bits_once_for_each_share_of_the_sources(spark):
+    """A join had the bits of all later periods once for each period and block that paths start in."""
+    rows = [(p * 2**32 + i, f"t{i % 3}", 1.0) for p in range(4) for i in range(6)]
+    found = closure.counted_by_blocks(spark.createDataFrame(rows, "topic_id long, term string, weight double"), [0.5], 2)
+    assert "Join" not in found._jdf.queryExecution().optimizedPlan().toString()
+    assert [(r.beta_idx, r.n) for r in found.collect()] == [(0, 6 * 12)]
+
+
+@pytest.mark.parametrize(("share", "first"), [(0.02, 64), (0.1, 2), (0.6, 1), (0.0, 1)])
+def test_reach_equals_products_of_matrices(monkeypatch, share, first):
+    """Blocks of any size, topics without edges, a period that is missing; sources that reach the same are one row."""
+    monkeypatch.setattr(closure, "FIRST_ROWS", first)
+    monkeypatch.setattr(closure, "MORE_ROWS", first + 1)
+    rng, sizes = np.random.default_rng(6), [[70, 3], [1, 66], [80, 9], [20, 20], [5, 6], [40, 1]]  # topics of each period's blocks
+    steps = {p: rng.random((sum(sizes[p]), sum(sizes[p + 1]))) < share for p in (0, 1, 2, 4)}
+    want = 0
+    for p in steps:
+        reached, q = np.eye(sum(sizes[p]), dtype=int), p
+        while q in steps:
+            reached = (reached @ steps[q] > 0).astype(int)
+            want, q = want + int(reached.sum()), q + 1
+    shares = [closure._Reach(), closure._Reach()]
+    for g, reach in enumerate(shares):
+        for p, edges in steps.items():
+            for j in range(2):
+                to = edges[:, sum(sizes[p + 1][:j]):sum(sizes[p + 1][:j + 1])]
+                reach.add(p, j, {i: to[sum(sizes[p][:i]):sum(sizes[p][:i + 1])] for i in range(2)}, [g])
+    assert sum(r.total() for r in shares) == want and (want > 0) == (share > 0)
+    whole = closure._Reach()
+    for p in range(3):
+        whole.add(p, 0, {0: np.ones((5, 5), bool)}, [0])
+    assert whole.total() == 5 * 5 * 6 and whole.times.tolist() == [15]
